@@ -13,7 +13,7 @@ kernel evaluation.
 
 Words are labelled by the labelled sentences they stand in: telling ones occur in
 toxic texts in several contexts, and far oftener than in clean ones. A text's score is a logistic
-function of its words' margins, fitted on the other half of the labelled texts.
+function of its words' margins, fitted on texts that these margins were not fitted on.
 
 The fit runs on the driver over at most `per_class` labelled texts a class;
 scoring reads every word of every text.
@@ -144,7 +144,7 @@ def fit_words(toxic: list[str], clean: list[str], *, landmarks: int = 160, order
     a = np.array([min(counts[w][0], len(contexts[0][w])) for w in names], dtype=float)
     b = np.array([min(counts[w][1], len(contexts[1][w])) for w in names], dtype=float)
     odds = np.log((a + 0.5) / (len(toxic) + 1)) - np.log((b + 0.5) / (len(clean) + 1))
-    telling, plain = (odds > 2.0) & (a >= 4), (odds < 1.0) & (b >= 2)
+    telling, plain = (odds > 2.0) & (a >= 3), (odds < 1.0) & (b >= 2)
     pos, neg = np.flatnonzero(telling), np.flatnonzero(plain)
     if not len(pos) or not len(neg):
         return np.zeros(1 << BITS, dtype=np.float32), -1.0
@@ -198,16 +198,23 @@ def fit_words(toxic: list[str], clean: list[str], *, landmarks: int = 160, order
 
 
 def fit_kernel(labelled: list[tuple[str, int]], *, order: int = 4, span: int = 6, decay: float = 0.8) -> KernelModel | None:
-    """Fit on (text, 0 or 1) pairs: words on one half of them, the logistic function of a text on the other."""
+    """Fit on (text, 0 or 1) pairs: words on all of them, the logistic function of a text on margins of words fitted on the other half."""
     rows = sorted({(t, y) for t, y in labelled if t})
-    halves = [r for i, r in enumerate(rows) if i % 2 == 0], [r for i, r in enumerate(rows) if i % 2]
+    halves = rows[::2], rows[1::2]
     if any(len({y for _, y in h}) < 2 for h in halves):
         return None
-    weights, bias = fit_words([t for t, y in halves[0] if y], [t for t, y in halves[0] if not y], order=order, span=span, decay=decay)
-    model = KernelModel(weights, bias, np.zeros(5), order, span, decay)
-    folded = Folded([t for t, _ in halves[1]])
-    x = np.column_stack([folded.features(margins(model, folded.words)), np.ones(folded.n)])
-    y = np.array([y for _, y in halves[1]], dtype=float)
+
+    def words_of(part: list[tuple[str, int]]) -> KernelModel:
+        weights, bias = fit_words([t for t, y in part if y], [t for t, y in part if not y], order=order, span=span, decay=decay)
+        return KernelModel(weights, bias, np.zeros(5), order, span, decay)
+
+    seen = []
+    for own, other in (halves, halves[::-1]):
+        machine, folded = words_of(own), Folded([t for t, _ in other])
+        seen.append(np.column_stack([folded.features(margins(machine, folded.words)), np.ones(folded.n)]))
+    x = np.concatenate(seen)
+    y = np.array([y for _, y in (*halves[1], *halves[0])], dtype=float)
+    model = words_of(rows)
     beta = np.zeros(5)
     for _ in range(50):  # Newton's steps with a little ridge
         p = 1 / (1 + np.exp(-np.clip(x @ beta, -30, 30)))
