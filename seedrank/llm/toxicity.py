@@ -144,7 +144,7 @@ def fit_words(toxic: list[str], clean: list[str], *, landmarks: int = 160, order
     a = np.array([min(counts[w][0], len(contexts[0][w])) for w in names], dtype=float)
     b = np.array([min(counts[w][1], len(contexts[1][w])) for w in names], dtype=float)
     odds = np.log((a + 0.5) / (len(toxic) + 1)) - np.log((b + 0.5) / (len(clean) + 1))
-    telling, plain = (odds > 2.0) & (a >= 3), (odds < 1.0) & (b >= 2)
+    telling, plain = (odds > 2.0) & (a >= max(3, round(0.012 * len(toxic)))), (odds < 1.0) & (b >= 2)
     pos, neg = np.flatnonzero(telling), np.flatnonzero(plain)
     if not len(pos) or not len(neg):
         return np.zeros(1 << BITS, dtype=np.float32), -1.0
@@ -191,7 +191,11 @@ def fit_words(toxic: list[str], clean: list[str], *, landmarks: int = 160, order
         if (now == active).all():
             break
         active = now
-    best = theta
+    # The same scale for every fit: plain words at -1, telling ones at 1 in the mean.
+    out = x @ theta
+    low, high = np.average(out[y < 0], weights=weight[y < 0]), np.average(out[y > 0], weights=weight[y > 0])
+    best = theta * 2 / max(high - low, 1e-6)
+    best[-1] -= 1 + low * 2 / max(high - low, 1e-6)
     weights = np.zeros(1 << BITS, dtype=np.float32)
     weights[used] = (table[:-1] @ (root @ best[:-1])).astype(np.float32)
     return weights, float(best[-1])
