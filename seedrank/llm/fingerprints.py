@@ -32,6 +32,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..operators.components import components
 from ..session import cut, shuffle_width
 
 
@@ -155,36 +156,6 @@ def ball_edges(distinct: DataFrame, *, radius: int = 4, prefix_bits: int = 12) -
     return cells.groupBy("cell").applyInArrow(run, "a long, b long").distinct()
 
 
-def signature(edges: DataFrame) -> tuple:
-    """Equal for equal edge sets, and all but certainly different for others."""
-    h = F.xxhash64("u", "v")
-    return tuple(edges.agg(F.count("*"), F.sum(h.cast("decimal(20,0)")), F.bit_xor(h)).first())
-
-
-def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
-    """node, root: the smallest node reachable from each node that has an edge.
-
-    Alternating large-star and small-star rounds; each is two aggregations and a
-    checkpoint, and the number of rounds grows with the log of the longest path.
-    """
-    state = cut(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).filter("u <> v").distinct())
-    mark = signature(state)
-    for _ in range(max_rounds):
-        both = state.union(state.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        low = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
-        large = both.filter("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        large = large.union(low.filter("m < u").select("u", F.col("m").alias("v"))).distinct()
-        least = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v")
-        state = cut(small.union(least.select("u", F.col("m").alias("v"))).distinct())
-        before, mark = mark, signature(state)
-        if mark == before:
-            break
-    else:
-        raise RuntimeError(f"components did not settle in {max_rounds} rounds")
-    return state.select(F.col("u").alias("node"), F.col("v").alias("root"))
-
-
 def near_duplicate_groups(docs: DataFrame, *, key: str = "doc_id", text: str = "text", shingle: int = 4, radius: int = 4, prefix_bits: int = 12) -> DataFrame:
     """key, fp, component (smallest key reachable), n_prints (distinct fingerprints of the component) of every row."""
     prints = cut(fingerprints(docs, key=key, text=text, shingle=shingle))

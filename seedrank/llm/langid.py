@@ -13,7 +13,7 @@ The fit runs on the driver over a bounded sample (`per_lang` texts a language,
 Defined results. Null, empty or letterless text: `und`, score 0. No labelled
 row to learn from: `und`, score 0 everywhere. Null labels teach nothing. Ties
 between languages go to the smaller name. Repeated rows and repeated ids are
-each answered; extra columns of the input are ignored by `predict_languages`.
+each answered; columns of the input named like the new ones are replaced.
 """
 
 from __future__ import annotations
@@ -172,7 +172,7 @@ def fit_chain(labelled: list[tuple[str, str]], *, bits: int = 17, lexicon_words:
     return ChainModel(langs, grams, lexicon, params[1].astype(np.float32), params[2].astype(np.float32), params[3].astype(np.float32), bits)
 
 
-def tag_texts(model: ChainModel | None, texts: list[str | None], words_at_once: int = 300_000) -> Iterator[tuple[int, list[str], np.ndarray]]:
+def tag_texts(model: ChainModel | None, texts: list[str | None], words_at_once: int = 120_000) -> Iterator[tuple[int, list[str], np.ndarray]]:
     """(index, words, posteriors of each word) of each text with a letter, whole, a bounded number of words at a time."""
     if model is None:
         return
@@ -216,21 +216,25 @@ def training_sample(docs: DataFrame, text: str, lang: str, usable: Column, key:
 
 def predict_languages(docs: DataFrame, model: ChainModel | None, *, text: str = "text", keep: list[Column | str] | None = None) -> DataFrame:
     """The columns of `keep` (default: all) with lang_pred, score, n_switches (changes of the likeliest language from word to word)."""
-    base = docs.select(*(keep if keep is not None else ["*"]), F.col(text).alias("__text"))
-    out_cols = [f for f in base.schema if f.name != "__text"]
-    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in out_cols), "lang_pred string", "score double", "n_switches long"])
-    names = [f.name for f in out_cols]
+    new = ["lang_pred", "score", "n_switches"]
+    kept = docs.select(*(keep if keep is not None else ["*"]))
+    kept_names = [c for c in kept.columns if c.lower() not in new]
+    there = keep is None and text in kept_names  # then the text travels once
+    base = kept.select(kept_names) if there else docs.select(*(keep if keep is not None else kept_names), F.col(text).alias("__text"))
+    text_at = kept_names.index(text) if there else -1
+    names = [*kept_names, *new]
+    schema = ", ".join([*(f"`{c}` {base.schema[c].dataType.simpleString()}" for c in kept_names), "lang_pred string", "score double", "n_switches long"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            texts = b.column("__text").to_pylist()
+            texts = b.column(text_at if text_at >= 0 else b.num_columns - 1).to_pylist()
             pred, score, switches = ["und"] * len(texts), [0.0] * len(texts), [0] * len(texts)
             for i, _, post in tag_texts(model, texts):
                 mean = post.mean(axis=0, dtype=np.float64)
                 k = int(np.argmax(mean))
                 best = post.argmax(axis=1)
                 pred[i], score[i], switches[i] = model.langs[k], min(1.0, float(mean[k])), int((best[1:] != best[:-1]).sum())
-            yield pa.RecordBatch.from_arrays([*(b.column(c) for c in names), pa.array(pred, pa.string()), pa.array(score, pa.float64()), pa.array(switches, pa.int64())], names=[*names, "lang_pred", "score", "n_switches"])
+            yield pa.RecordBatch.from_arrays([*(b.column(i) for i in range(len(kept_names))), pa.array(pred, pa.string()), pa.array(score, pa.float64()), pa.array(switches, pa.int64())], names=names)
 
     return base.mapInArrow(run, schema)
 
