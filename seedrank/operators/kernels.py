@@ -34,7 +34,7 @@ def block_power(src: np.ndarray, dst: np.ndarray, block: np.ndarray, alpha: floa
     value, sweeps, l1 = jump.copy(), np.zeros(n, dtype=np.int32), np.full(n, np.inf)
     live = np.ones(n, dtype=bool)
     for _ in range(iters if iters is not None else most):
-        new = np.bincount(dst, weights=value[src] * share, minlength=n)
+        new = np.bincount(dst, weights=value[src] * share, minlength=n).astype(float)  # of no edges it counts in integers
         if dangling == "spread" and lost.any():
             new += np.bincount(block[lost], weights=value[lost], minlength=n)[block] * jump
         new = alpha * new + (1 - alpha) * jump

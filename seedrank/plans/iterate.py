@@ -20,7 +20,7 @@ from .graph import RankGraph
 
 def superstep(walk: DataFrame, state: DataFrame, moving: Sequence[str], n: int, *, alpha: float = 0.85, carried: Sequence[str] = (), jump: str | None = None, lost: dict[str, float] | None = None) -> DataFrame:
     """One update of the vectors in `moving`; `carried` columns stay with their vertex. before_<vector> is the value it had."""
-    own = F.col("src") == F.col("dst")
+    n, own = max(1, n), F.col("src") == F.col("dst")
     sums = [F.sum(F.col(m) * F.col("w")).alias(m) for m in moving]
     kept = [F.max(F.when(own, F.col(m))).alias(f"before_{m}") for m in moving] + [F.max(F.when(own, F.col(c))).alias(c) for c in carried]
     new = state.join(walk, state["id"] == walk["src"]).groupBy("dst").agg(*sums, *kept)
