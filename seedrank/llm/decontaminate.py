@@ -1,7 +1,8 @@
 """Benchmark decontamination by q-gram lemma filtering and banded alignment.
 
 Benchmark items, lower-cased and with white space runs made one space, are cut
-into windows of `window` characters that overlap by half. A window and a stretch
+into windows of `window` characters, one every quarter of a window, so that any
+passage of an item as long as a window and a quarter holds a whole one. A window and a stretch
 of a text within `edits` edits of it share at least
 (window - q + 1) - q * edits q-grams (the q-gram lemma), and all of these lie on
 diagonals no further apart than the edits. So q-grams of a text that stand in
@@ -65,7 +66,7 @@ class GramIndex:
             if len(t) < q:
                 continue
             size = min(window, len(t))
-            for a in sorted({*range(0, len(t) - size + 1, max(1, size // 2)), len(t) - size}):
+            for a in sorted({*range(0, len(t) - size + 1, max(1, size // 4)), len(t) - size}):
                 e = min(int(size * error_rate), (size - q) // q)
                 h = gram_hashes(codes(t[a : a + size]), q)
                 hashes.append(h)
