@@ -22,6 +22,7 @@ import re
 from collections import Counter, defaultdict
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
@@ -172,20 +173,42 @@ def fit_chain(labelled: list[tuple[str, str]], *, bits: int = 17, lexicon_words:
     return ChainModel(langs, grams, lexicon, params[1].astype(np.float32), params[2].astype(np.float32), params[3].astype(np.float32), bits)
 
 
-def tag_texts(model: ChainModel | None, texts: list[str | None], words_at_once: int = 120_000) -> Iterator[tuple[int, list[str], np.ndarray]]:
+class WordTable:
+    """Emissions of the words met so far in a task; begun anew once it holds `most` words, so its memory is bounded."""
+
+    def __init__(self, model: ChainModel, most: int = 300_000):
+        self.model, self.most = model, most
+        self.clear()
+
+    def clear(self) -> None:
+        self.index: dict[str, int] = defaultdict()
+        self.index.default_factory = self.index.__len__
+        self.rows = np.empty((0, len(self.model.langs)), dtype=np.float32)
+
+    def of(self, texts: list[list[str]]) -> np.ndarray:
+        """Emissions of all words of the texts, end to end."""
+        if len(self.index) > self.most:
+            self.clear()
+        index = self.index
+        ids = np.fromiter((index[w] for ws in texts for w in ws), dtype=np.int64)
+        if len(index) > len(self.rows):
+            new = list(islice(index, len(self.rows), None))
+            self.rows = np.concatenate([self.rows, *(emissions(self.model, new[a : a + 50_000]) for a in range(0, len(new), 50_000))])
+        return self.rows[ids]
+
+
+def tag_texts(model: ChainModel | None, texts: list[str | None], words_at_once: int = 120_000, table: WordTable | None = None) -> Iterator[tuple[int, list[str], np.ndarray]]:
     """(index, words, posteriors of each word) of each text with a letter, whole, a bounded number of words at a time."""
     if model is None:
         return
+    table = table or WordTable(model)
     held: list[tuple[int, list[str]]] = []
     size = 0
 
     def flush() -> Iterator[tuple[int, list[str], np.ndarray]]:
         held.sort(key=lambda x: -len(x[1]))
-        index: dict[str, int] = defaultdict()
-        index.default_factory = index.__len__
-        ids = np.fromiter((index[w] for _, ws in held for w in ws), dtype=np.int64)
         lens = np.array([len(ws) for _, ws in held])
-        post, _, _ = forward_backward(emissions(model, list(index))[ids], lens, model.trans, model.start)
+        post, _, _ = forward_backward(table.of([ws for _, ws in held]), lens, model.trans, model.start)
         for (i, ws), end, n in zip(held, np.cumsum(lens), lens, strict=True):
             yield i, ws, post[end - n : end]
 
@@ -226,10 +249,11 @@ def predict_languages(docs: DataFrame, model: ChainModel | None, *, text: str =
     schema = ", ".join([*(f"`{c}` {base.schema[c].dataType.simpleString()}" for c in kept_names), "lang_pred string", "score double", "n_switches long"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        words = WordTable(model) if model is not None else None
         for b in batches:
             texts = b.column(text_at if text_at >= 0 else b.num_columns - 1).to_pylist()
             pred, score, switches = ["und"] * len(texts), [0.0] * len(texts), [0] * len(texts)
-            for i, _, post in tag_texts(model, texts):
+            for i, _, post in tag_texts(model, texts, table=words):
                 mean = post.mean(axis=0, dtype=np.float64)
                 k = int(np.argmax(mean))
                 best = post.argmax(axis=1)
