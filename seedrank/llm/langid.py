@@ -197,7 +197,7 @@ class WordTable:
         return self.rows[ids]
 
 
-def tag_texts(model: ChainModel | None, texts: list[str | None], words_at_once: int = 120_000, table: WordTable | None = None) -> Iterator[tuple[int, list[str], np.ndarray]]:
+def tag_texts(model: ChainModel | None, texts: list[str | None], words_at_once: int = 200_000, table: WordTable | None = None) -> Iterator[tuple[int, list[str], np.ndarray]]:
     """(index, words, posteriors of each word) of each text with a letter, whole, a bounded number of words at a time."""
     if model is None:
         return
@@ -212,8 +212,9 @@ def tag_texts(model: ChainModel | None, texts: list[str | None], words_at_once:
         for (i, ws), end, n in zip(held, np.cumsum(lens), lens, strict=True):
             yield i, ws, post[end - n : end]
 
-    for i, text in enumerate(texts):
-        words = WORDS.findall(text.lower()) if text else []
+    # Texts of like length go together: a block takes as many steps as its longest text has words.
+    for i in sorted(range(len(texts)), key=lambda i: -len(texts[i] or "")):
+        words = WORDS.findall(texts[i].lower()) if texts[i] else []
         if words and any(c.isalpha() for w in words for c in w):
             held.append((i, words))
             size += len(words)
