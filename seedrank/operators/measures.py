@@ -60,8 +60,8 @@ def gain(reached: DataFrame, base: str = "plain", column: str = "superstep") ->
 
 
 def speedup(sweep: DataFrame, column: str = "superstep") -> DataFrame:
-    """p, cost, speed-up and share saved over the smallest p, for each method and delta."""
-    w = W.partitionBy("method", "delta").orderBy("p")
+    """p, cost, speed-up and share saved over the smallest p, for each method and delta (and graph, if there are several)."""
+    w = W.partitionBy(*[c for c in ("graph", "method", "delta") if c in sweep.columns]).orderBy("p")
     first = F.first(column).over(w)
     return sweep.withColumn("speedup", F.round(first / F.col(column), 6)).withColumn("saved", F.round((first - F.col(column)) / first, 6))
 

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .operators import relational
-from .plans import method_queries
+from .plans import method_queries, workloads
 from .plans.graph import graph
 from .plans.iterate import Halt
 from .plans.methods import rank
@@ -19,8 +19,16 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ranks.orderBy(F.col("pr").desc(), "id").limit(20)
 
 
+def _meta_report(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.meta_report(graph(spark, sf_dir, "lattice", "range", 6), iters=40)
+
+
+#: Workloads without SQL of their own that take seconds; experiments.py runs all of them.
+_WORKLOADS = {"workload_messages": workloads.w10_messages, "workload_block_unit": workloads.w12_block_unit, "workload_hub_curves": lambda spark, sf_dir: workloads.w5_hub(spark, sf_dir, 30), "workload_phases": workloads.w9_phases, "meta_report_lattice": _meta_report}
+
+
 def _all() -> dict:
-    return {**method_queries.registry(), **relational.REGISTRY, **streams.REGISTRY}
+    return {**method_queries.registry(), **relational.REGISTRY, **streams.REGISTRY, **{k: (q, None) for k, q in _WORKLOADS.items()}}
 
 
 def queries() -> dict:
