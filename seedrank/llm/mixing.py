@@ -12,7 +12,8 @@ The flight runs in chunks of a source of about `chunk_rows` documents, dealt by
 a hash of the id, so a source with a third of all rows is many tasks. What each
 chunk leaves unsettled goes on to the next, some hundred times smaller, flight;
 the last one has one chunk a source, and its two documents or so are landed by
-choosing, of all their settlements, the one that misses the balance least.
+choosing, of all their settlements, the one that misses the balance least, and by
+at most one exchange of a settled document.
 
 Defined results. Null texts have no words; null sources are one source, the last
 in order; a source without words gives nothing (target 0, taken 0). Rows
@@ -97,13 +98,23 @@ def fly(prob: np.ndarray, size: np.ndarray, rng_start: int) -> np.ndarray:
 
 
 def land(prob: np.ndarray, size: np.ndarray) -> np.ndarray:
-    """Settle the few that are left: the choice that misses the words least, then the number of documents."""
+    """Settle the few that are left: the choice that misses the words least, then the number of documents.
+
+    Where large documents are left the best choice can still miss by half of one;
+    then the settled document of the chunk whose size is nearest to the miss changes sides.
+    """
     p = prob.copy()
     at = np.flatnonzero((p > 0) & (p < 1))
     if len(at):
         left = p[at]
         miss = lambda s: (round(abs(float(((np.array(s) - left) * size[at]).sum())), 6), abs(float((np.array(s) - left).sum())), s)
         p[at] = min(product((0.0, 1.0), repeat=len(at)), key=miss)
+        over = float(((p[at] - left) * size[at]).sum())
+        others = np.flatnonzero(p == (1.0 if over > 0 else 0.0))
+        if len(others):
+            best = others[np.argmin(np.abs(size[others] - abs(over)))]
+            if abs(size[best] - abs(over)) < abs(over):
+                p[best] = 1.0 - p[best]
     return p
 
 
