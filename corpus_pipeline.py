@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from seedrank.llm import sharding
-from seedrank.llm.common import crc_mod
+from seedrank.llm.common import crc_mod, row_key
 from seedrank.llm.decontaminate import without_contaminated
 from seedrank.llm.fingerprints import near_duplicate_groups
 from seedrank.llm.langid import identify_languages
@@ -31,9 +31,10 @@ def keep_identified(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def keep_one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near duplicates the document with the smallest id stays, once."""
-    first = near_duplicate_groups(docs).filter("doc_id = component").select(F.col("doc_id").alias("__key")).distinct()
-    return docs.join(first, docs["doc_id"] == first["__key"], "left_semi").dropDuplicates(["doc_id"])
+    """Of each group of near duplicates the document with the smallest id stays, once; null ids come last."""
+    named = docs.withColumn("__row", row_key(docs, "doc_id"))
+    first = near_duplicate_groups(named, key="__row").filter("__row = component").select("__row").distinct()
+    return named.join(first, "__row", "left_semi").dropDuplicates(["__row"]).select(docs.columns)
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

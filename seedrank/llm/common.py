@@ -32,6 +32,14 @@ def hash_share(c: Column, salt: int) -> Column:
     return F.shiftrightunsigned(F.xxhash64(c, F.lit(salt)), 11) / F.lit(float(1 << 53))
 
 
+def row_key(docs: DataFrame, key: str) -> Column:
+    """Tells rows of `docs` apart though their keys are null or alike; only rows alike in every column share one.
+
+    Orders like the key, null last.
+    """
+    return F.struct(F.col(key).isNull().alias("missing"), F.col(key).alias("key"), F.xxhash64(*docs.columns).alias("row"))
+
+
 def gram_hash(columns: list[np.ndarray], kind: int, bits: int) -> np.ndarray:
     """Multiply-shift hash of aligned code-point columns to `bits` bits."""
     h = np.full(len(columns[0]), (kind + 1) * 0x9E3779B97F4A7C15 % (1 << 64), dtype=np.uint64)

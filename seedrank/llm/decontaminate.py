@@ -28,6 +28,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
+
+from .common import row_key
 
 BASE = 0x5851F42D4C957F2D
 
@@ -189,7 +192,7 @@ def contaminated_passages(docs: DataFrame, benchmark: DataFrame, *, key: str = "
     """key, item, n_windows, edits, ends_at: texts with a passage of an item, a row for each such pair."""
     base = docs.select(F.col(key).alias("__key"), F.col(text).alias("__text"))
     schema = f"`{key}` {base.schema[0].dataType.simpleString()}, `{item}` {benchmark.schema[item].dataType.simpleString()}, n_windows long, edits long, ends_at long"
-    item_type = pa.int64() if benchmark.schema[item].dataType.simpleString() == "bigint" else pa.string()
+    item_type = to_arrow_type(benchmark.schema[item].dataType)
     out = None
     for block in benchmark_blocks(benchmark, item, item_text, block_chars):
 
@@ -205,6 +208,7 @@ def contaminated_passages(docs: DataFrame, benchmark: DataFrame, *, key: str = "
 
 
 def without_contaminated(docs: DataFrame, benchmark: DataFrame, *, key: str = "doc_id", **options) -> DataFrame:
-    """The rows of `docs` whose text has no passage of the benchmark."""
-    bad = contaminated_passages(docs, benchmark, key=key, **options).select(F.col(key).alias("__key")).distinct()
-    return docs.join(bad, docs[key].eqNullSafe(bad["__key"]), "left_anti")
+    """The rows of `docs` whose text has no passage of the benchmark; rows with null keys or one key are judged each by its own text."""
+    named = docs.withColumn("__row", row_key(docs, key))
+    bad = contaminated_passages(named, benchmark, **{**options, "key": "__row"}).select("__row").distinct()
+    return named.join(bad, "__row", "left_anti").select(docs.columns)

@@ -103,9 +103,10 @@ def phrase_places(words: list[bytes], phrases: dict[str, str]) -> list[tuple[int
     out = []
     for phrase, label in phrases.items():
         sought = b" " + phrase.encode() + b" "
-        at = joined.find(sought)
+        at, upto, word = joined.find(sought), 0, 0
         while at >= 0:
-            out.append((joined.count(b" ", 0, at), label))
+            word, upto = word + joined.count(b" ", upto, at), at
+            out.append((word, label))
             at = joined.find(sought, at + 1)
     return out
 

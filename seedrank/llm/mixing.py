@@ -32,7 +32,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..session import cut
-from .common import WORD
+from .common import WORD, row_key
 
 EPS = 1e-9
 
@@ -156,6 +156,12 @@ def mix_sources(docs: DataFrame, *, key: str = "doc_id", text: str = "text", sou
 
 
 def mixed_rows(docs: DataFrame, *, key: str = "doc_id", **options) -> DataFrame:
-    """The rows of the mix themselves: each as often as it is taken, with the columns of `docs`. `key` must be distinct."""
-    taken = mix_sources(docs, key=key, **options).filter("copies > 0").select(F.col(key).alias("__key"), F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))).alias("__n"))
-    return docs.join(taken, docs[key].eqNullSafe(taken["__key"])).drop("__key", "__n")
+    """The rows of the mix themselves: each as often as it is taken, with the columns of `docs`.
+
+    Rows with null keys or one key are told apart; rows alike in every column are
+    drawn one by one and come back as often as all of them together are taken.
+    """
+    named = docs.withColumn("__row", row_key(docs, key))
+    taken = mix_sources(named, **{**options, "key": "__row"}).groupBy("__row").agg(F.sum("copies").alias("__copies")).filter("__copies > 0")
+    kept = named.join(taken, "__row").dropDuplicates(["__row"])
+    return kept.withColumn("__n", F.explode(F.sequence(F.lit(1), F.col("__copies").cast("int")))).select(docs.columns)

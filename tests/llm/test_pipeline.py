@@ -43,6 +43,22 @@ def test_stages(spark, corpus):
     assert placed.count() == mixed.count() and {"slot", "shard"} <= set(placed.columns)
 
 
+def test_rows_without_or_with_one_id(spark, corpus):
+    """Null and repeated ids: a stage judges each row by its own text and loses or multiplies none."""
+    docs = spark.read.parquet(f"{corpus}/documents.parquet").filter("doc_id < 20")
+    odd = docs.filter("doc_id < 6").withColumn("doc_id", F.lit(None).cast("long")).union(docs.filter("doc_id between 6 and 11").withColumn("doc_id", F.lit(7).cast("long")))
+    leak = spark.read.parquet(f"{corpus}/documents.parquet").filter("doc_id = 202").withColumn("doc_id", F.lit(None).cast("long"))
+    step = dict(corpus_pipeline.STAGES)
+    twice = odd.union(odd)
+    once = step["near_dedup"](spark, twice, corpus)
+    assert sorted(r["text"] for r in once.collect()) == sorted(r["text"] for r in odd.collect())
+    clean = step["decontaminate"](spark, odd.union(leak), corpus)
+    assert sorted(r["text"] for r in clean.collect()) == sorted(r["text"] for r in odd.collect())
+    many = step["mix"](spark, twice, corpus).groupBy("text").count().collect()
+    assert max(r["count"] for r in many) <= 4 and len(many) <= 12
+    assert step["mix"](spark, twice, corpus).columns == docs.columns
+
+
 def test_run_and_registration(spark, corpus):
     out = queries.pipeline(spark, corpus)
     assert out.count() > 100 and out.filter("doc_id >= 200").count() == 0
