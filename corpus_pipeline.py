@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from seedrank.llm import sharding
 from seedrank.llm.common import crc_mod, row_key
 from seedrank.llm.decontaminate import without_contaminated
-from seedrank.llm.fingerprints import near_duplicate_groups
+from seedrank.llm.fingerprints import similar_groups
 from seedrank.llm.langid import identify_languages
 from seedrank.llm.mixing import mixed_rows
 from seedrank.session import ensure_checkpoint_dir
@@ -31,9 +31,9 @@ def keep_identified(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def keep_one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near duplicates the document with the smallest id stays, once; null ids come last."""
+    """Of each group linked by a five-word similarity of 0.8 or more the document with the smallest id stays, once; null ids come last."""
     named = docs.withColumn("__row", row_key(docs, "doc_id"))
-    first = near_duplicate_groups(named, key="__row").filter("__row = component").select("__row").distinct()
+    first = similar_groups(named, key="__row").filter("__row = component").select("__row").distinct()
     return named.join(first, "__row", "left_semi").dropDuplicates(["__row"]).select(docs.columns)
 
 

@@ -30,6 +30,7 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..operators.components import components
@@ -169,5 +170,181 @@ def near_duplicate_groups(docs: DataFrame, *, key: str = "doc_id", text: str = "
     return prints.join(of_print, "fp").select(key, "fp", "component", "n_prints")
 
 
+#: Multipliers of a 64-bit finalising mix, and the step between the tables' streams.
+MIX_A, MIX_B, STEP = 0xBF58476D1CE4E5B9, 0x94D049BB133111EB, 0x9E3779B97F4A7C15
+
+
+def mixed(h: np.ndarray) -> np.ndarray:
+    h = (h ^ (h >> np.uint64(30))) * np.uint64(MIX_A)
+    h = (h ^ (h >> np.uint64(27))) * np.uint64(MIX_B)
+    return h ^ (h >> np.uint64(31))
+
+
+def word_hashes(text: bytes | None) -> np.ndarray:
+    words = (text or b"").lower().split()
+    return np.fromiter(map(xxhash.xxh64_intdigest, words), dtype=np.uint64, count=len(words))
+
+
+def shingle_set(words: np.ndarray, k: int) -> np.ndarray:
+    """Sorted hashes of the distinct runs of k words; fewer words are one run, none are none."""
+    n = len(words) - min(k, len(words)) + 1 if len(words) else 0
+    h = np.full(n, len(words) if len(words) < k else k, dtype=np.uint64)
+    for i in range(min(k, len(words))):
+        h = mixed(h * np.uint64(STEP) + words[i : i + n])
+    return np.unique(h)
+
+
+def short_prints(grams: np.ndarray, tables: int, bits: int) -> list[int]:
+    """One SimHash of `bits` bits for each table, every table by hashes of its own."""
+    out, width = [], -(-bits // 8)
+    for t in range(tables):
+        ones = np.zeros(8 * width, dtype=np.int64)
+        for i in range(0, len(grams), 65536):
+            h = mixed(grams[i : i + 65536] + np.uint64((t + 1) * STEP % (1 << 64))).astype(">u8")
+            ones += np.unpackbits(h.view(np.uint8).reshape(-1, 8)[:, :width], axis=1).sum(axis=0, dtype=np.int64)
+        out.append(int.from_bytes(np.packbits(ones * 2 > len(grams)).tobytes(), "big") >> (8 * width - bits))
+    return out
+
+
+def ball_pairs(values: np.ndarray, prefix: int, prefix_bits: int, bits: int, half: int) -> tuple[np.ndarray, np.ndarray]:
+    """Positions (a < b) in `values` that meet on a variant beginning with `prefix`.
+
+    Of those on one variant each is paired with the first and with the one before
+    it, never all with all. Variants are built in slices, as in ball_links.
+    """
+    low, n = bits - prefix_bits, len(values)
+    away = np.bitwise_count((values >> np.uint64(low)) ^ np.uint64(prefix)).astype(np.int64)
+    suffix = values & np.uint64((1 << low) - 1)
+    index_bits = max(1, int(n - 1).bit_length())
+    total = sum(int((away == k).sum()) * len(flips(low, half - k)) for k in range(half + 1))
+    sub_bits = max(0, min(low, max(int(np.ceil(np.log2(max(1, total / 2_000_000)))), low + index_bits - 64)))
+    sub_low = low - sub_bits
+    masks = {k: np.array(flips(sub_low, k), dtype=np.uint64) << np.uint64(index_bits) for k in range(half + 1)}
+    head = suffix >> np.uint64(sub_low)
+    row = ((suffix & np.uint64((1 << sub_low) - 1)) << np.uint64(index_bits)) | np.arange(n, dtype=np.uint64)
+    found = [np.zeros(0, dtype=np.int64)]
+    for s in range(1 << sub_bits):
+        left = half - away - np.bitwise_count(head ^ np.uint64(s)).astype(np.int64)
+        key = np.concatenate([(row[left == k][:, None] ^ masks[k][None, :]).ravel() for k in range(half + 1)])
+        key.sort()
+        variant, who = key >> np.uint64(index_bits), (key & np.uint64((1 << index_bits) - 1)).astype(np.int64)
+        same = np.flatnonzero(variant[1:] == variant[:-1]) + 1
+        if len(same):
+            begins = np.ones(len(variant), dtype=bool)
+            begins[same] = False
+            first = np.flatnonzero(begins)[np.cumsum(begins)[same] - 1]
+            found.append(np.unique(np.concatenate([who[first] * n + who[same], who[same - 1] * n + who[same]])))
+    pair = np.unique(np.concatenate(found))
+    a, b = pair // n, pair % n
+    near = np.bitwise_count(values[a] ^ values[b]) <= 2 * half
+    return a[near], b[near]
+
+
+def candidate_pairs(prints: DataFrame, *, bits: int, radius: int, prefix_bits: int) -> DataFrame:
+    """a < b (id long): texts one of whose short prints (`fps`) lie within `radius` bits."""
+    half, low = radius // 2, bits - prefix_bits
+    flip = F.array(*[F.lit(m).cast("long") for m in flips(prefix_bits, half)])
+    tables = prints.select("id", F.posexplode("fps").alias("t", "fp"))
+    cell = F.transform(flip, lambda m: F.col("t").cast("long") * (1 << prefix_bits) + F.shiftright("fp", low).bitwiseXOR(m))
+    cells = tables.select("id", "fp", F.explode(cell).alias("cell"))
+
+    def run(cell: tuple, t: pa.Table) -> pa.Table:
+        ids = t.column("id").to_numpy()
+        order = np.argsort(ids)
+        ids = ids[order]
+        values = t.column("fp").to_numpy()[order].astype(np.uint64)
+        a, b = ball_pairs(values, int(cell[0].as_py()) % (1 << prefix_bits), prefix_bits, bits, half)
+        return pa.table({"a": ids[a], "b": ids[b]})
+
+    return cells.groupBy("cell").applyInArrow(run, "a long, b long").distinct()
+
+
+def similar_links(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """The pairs (a, b) whose shingle sets (id, grams sorted) have at least this Jaccard similarity."""
+    a = sets.select(F.col("id").alias("a"), F.col("grams").alias("ga"))
+    b = sets.select(F.col("id").alias("b"), F.col("grams").alias("gb"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in batches:
+            ok = []
+            for x, y in zip(t.column("ga"), t.column("gb"), strict=True):
+                x, y = x.values.to_numpy(), y.values.to_numpy()
+                both = len(np.intersect1d(x, y, assume_unique=True))
+                ok.append(bool(both >= similarity * (len(x) + len(y) - both) - 1e-9))
+            yield pa.RecordBatch.from_arrays([t.column("a"), t.column("b"), pa.array(ok, pa.bool_())], names=["a", "b", "ok"])
+
+    return pairs.join(a, "a").join(b, "b").select("a", "b", "ga", "gb").mapInArrow(run, "a long, b long, ok boolean")
+
+
+def similar_groups(
+    docs: DataFrame, *, key: str = "doc_id", text: str = "text", shingle: int = 5, similarity: float = 0.8, feature: int = 2, tables: int = 5, bits: int = 44, radius: int = 4, prefix_bits: int = 8, broadcast_rows: int = 500_000
+) -> DataFrame:
+    """key, component (smallest key reachable over links of `similarity` or more) of every row.
+
+    One 64-bit fingerprint cannot reach a similarity of 0.8 on five-word shingles:
+    such pairs differ in some ten bits, too many for a ball. So candidates come from
+    `tables` shorter fingerprints of the runs of `feature` words (which an edited word
+    disturbs less), each searched by ball hashing, and every candidate pair that
+    can still join two groups is verified exactly on its shingle sets. Rounds
+    verify a growing number of candidates a text and drop those whose texts are in
+    one group by then, so a large group costs its size and not its square.
+
+    Texts with one shingle set are one text. Null and repeated keys do no harm: rows
+    are judged by their texts, and a group of null keys alone has a null component. Blank and null texts are one group.
+    For more than some 10^8 distinct texts raise `bits`, `tables` and `prefix_bits`.
+    """
+    if radius % 2 or bits <= prefix_bits or bits > 64 - prefix_bits:
+        raise ValueError("the radius must be even, and prefix_bits < bits <= 64 - prefix_bits")
+    base = docs.select(F.col(key).alias("__key"), F.col(text).cast("binary").alias("__text"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            nodes, fps = [], []
+            for t in b.column("__text"):
+                words = word_hashes(t.as_py())
+                nodes.append(xxhash.xxh3_128_hexdigest(shingle_set(words, shingle).tobytes()))
+                fps.append(short_prints(shingle_set(words, feature), tables, bits))
+            yield pa.RecordBatch.from_arrays([b.column("__key"), pa.array(nodes), pa.array(fps, pa.list_(pa.int64()))], names=["__key", "node", "fps"])
+
+    kind = base.schema[0].dataType.simpleString()
+    prints = cut(base.mapInArrow(run, f"`__key` {kind}, node string, fps array<long>"))
+    distinct = prints.groupBy("node").agg(F.min("__key").alias("least"), F.min("fps").alias("fps"))
+    distinct = cut(cut(distinct.repartition(shuffle_width(docs.sparkSession))).withColumn("id", F.monotonically_increasing_id()))
+    open_ = cut(candidate_pairs(distinct.select("id", "fps"), bits=bits, radius=radius, prefix_bits=prefix_bits))
+    wanted = cut(distinct.join(open_.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "id", "left_semi").select("id", "node", F.col("least").alias("__key")))
+    if wanted.count() <= broadcast_rows:
+        wanted = F.broadcast(wanted)
+
+    def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for i, node, t in zip(b.column("id"), b.column("node"), b.column("__text"), strict=True):
+                grams = shingle_set(word_hashes(t.as_py()), shingle)
+                if xxhash.xxh3_128_hexdigest(grams.tobytes()) != node.as_py():
+                    continue  # another text under the same key
+                grams = grams.view(np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array([i.as_py()], pa.int64()), pa.array([np.sort(grams)], pa.list_(pa.int64()))], names=["id", "grams"])
+
+    sets = base.join(wanted, base["__key"].eqNullSafe(wanted["__key"])).select("id", "node", "__text").mapInArrow(gather, "id long, grams array<long>")
+    sets = cut(sets.dropDuplicates(["id"]))
+    links, roots, most = None, None, 1
+    while open_.take(1):
+        rank = F.row_number().over(W.partitionBy("b").orderBy("a"))
+        asked = open_.withColumn("n", rank).filter(F.col("n") <= most).select("a", "b")
+        told = cut(similar_links(asked, sets, similarity))
+        good = told.filter("ok").select("a", "b")
+        links = good if links is None else links.union(good)
+        roots = components(links)
+        open_ = open_.join(told, ["a", "b"], "left_anti")
+        for side in ("a", "b"):
+            open_ = open_.join(roots.select(F.col("node").alias(side), F.col("root").alias(f"r{side}")), side, "left")
+        open_ = cut(open_.filter(F.coalesce("ra", "a") != F.coalesce("rb", "b")).select("a", "b"))
+        most *= 4
+    named = distinct.select("node", "least", F.col("id").alias("root"))
+    if roots is not None:
+        named = distinct.join(roots.withColumnRenamed("node", "id"), "id", "left").select("node", "least", F.coalesce("root", "id").alias("root"))
+    groups = named.groupBy("root").agg(F.min("least").alias("component"))
+    return prints.join(named.join(groups, "root").select("node", "component"), "node").select(F.col("__key").alias(key), "component")
+
+
 def as_hex(fp: str = "fp"):
     return F.lower(F.lpad(F.hex(F.col(fp)), 16, "0"))

@@ -216,6 +216,58 @@ def test_groups_odd(spark, odd, none):
 # 5
 
 
+def test_ball_pairs_meet_as_stated():
+    """Positions on one variant are found whatever the cell; none beyond the radius."""
+    rng = np.random.default_rng(3)
+    base = rng.integers(0, 1 << 20, 40, dtype=np.uint64)
+    values = np.concatenate([base, base ^ np.uint64(0b10000000000000000011), base ^ np.uint64(0b1111 << 8), base[:5]])
+    found = set()
+    for prefix in range(1 << 6):
+        a, b = fingerprints.ball_pairs(values, prefix, 6, 20, 2)
+        found |= set(zip(a.tolist(), b.tolist(), strict=True))
+    near = lambda i, j: int(values[i] ^ values[j]).bit_count() <= 4
+    assert found and all(i < j and near(i, j) for i, j in found)
+    linked = lambda pairs: fingerprints.union_pairs(np.array([i for i, _ in pairs]), np.array([j for _, j in pairs]), len(values)).tolist()
+    every = [(i, j) for i in range(len(values)) for j in range(i + 1, len(values)) if near(i, j)]
+    assert linked(sorted(found)) == linked(every)
+
+
+def test_similar_groups_against_brute_force(spark):
+    """Edited copies at 0.8 or more share a group, those below do not, and odd rows are defined."""
+    rng = random.Random(5)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(5))
+    rows = []
+    for g in range(12):
+        base = [word() for _ in range(200)]
+        rows.append((10 * g, " ".join(base)))
+        rows.append((10 * g + 1, "\t".join(base).upper()))
+        for k, edits in ((2, 1), (3, 3), (4, 30)):
+            copy = list(base)
+            for at in rng.sample(range(200), edits):
+                copy[at] = word()
+            rows.append((10 * g + k, " ".join(copy)))
+    rows += [(900, None), (901, ""), (902, " \n"), (903, "only three words"), (904, "ONLY three  words"), (905, "word " * 50_000), (None, rows[0][1]), (None, "one of its own"), (7, "another of its own")]
+    df = spark.createDataFrame(rows, "doc_id long, text string").withColumn("id", F.lit("clash")).withColumn("fps", F.lit(1))
+    got = {(r["doc_id"], r["component"]) for r in fingerprints.similar_groups(df).collect()}
+    sets = []
+    for _, t in rows:
+        w = (t or "").lower().split()
+        sets.append({tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set())
+    a, b = [], []
+    for i in range(len(rows)):
+        for j in range(i + 1, len(rows)):
+            if sets[i] == sets[j] or len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]):
+                a.append(i)
+                b.append(j)
+    root = fingerprints.union_pairs(np.array(a), np.array(b), len(rows))
+    least = {}
+    for i, (k, _) in enumerate(rows):
+        if k is not None:
+            least[root[i]] = min(k, least.get(root[i], k))
+    assert got == {(k, least.get(root[i])) for i, (k, _) in enumerate(rows)}
+    assert fingerprints.similar_groups(df).count() == len(rows) and fingerprints.similar_groups(df.limit(0)).count() == 0
+
+
 def rule_of(url):
     m = re.match(r"(?s)^.*?://([^/?#]*)([^?#]*)", url or "")
     host, path = ("".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in m[1]), m[2]) if m else ("", "")
