@@ -30,7 +30,6 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..operators.components import components
@@ -194,16 +193,22 @@ def shingle_set(words: np.ndarray, k: int) -> np.ndarray:
     return np.unique(h)
 
 
-def short_prints(grams: np.ndarray, tables: int, bits: int) -> list[int]:
-    """One SimHash of `bits` bits for each table, every table by hashes of its own."""
-    out, width = [], -(-bits // 8)
-    for t in range(tables):
-        ones = np.zeros(8 * width, dtype=np.int64)
-        for i in range(0, len(grams), 65536):
-            h = mixed(grams[i : i + 65536] + np.uint64((t + 1) * STEP % (1 << 64))).astype(">u8")
-            ones += np.unpackbits(h.view(np.uint8).reshape(-1, 8)[:, :width], axis=1).sum(axis=0, dtype=np.int64)
-        out.append(int.from_bytes(np.packbits(ones * 2 > len(grams)).tobytes(), "big") >> (8 * width - bits))
-    return out
+def band_keys(grams: np.ndarray, bands: int, rows: int) -> np.ndarray:
+    """A key for each band of `rows` minima over hashes of the set, as signed numbers; an empty set has none.
+
+    Two sets share a band's key with a probability of their Jaccard similarity to the power of `rows`.
+    """
+    if not len(grams):
+        return np.zeros(0, dtype=np.int64)
+    salt = mixed(np.arange(1, bands * rows + 1, dtype=np.uint64) * np.uint64(STEP))
+    times = mixed(salt) | np.uint64(1)
+    low = np.full(bands * rows, np.iinfo(np.uint64).max, dtype=np.uint64)
+    for i in range(0, len(grams), 4096):
+        low = np.minimum(low, ((grams[None, i : i + 4096] ^ salt[:, None]) * times[:, None]).min(axis=1))
+    key = np.arange(1, bands + 1, dtype=np.uint64)
+    for r in range(rows):
+        key = mixed(key * np.uint64(STEP) + low[r::rows])
+    return key.view(np.int64)
 
 
 def ball_pairs(values: np.ndarray, prefix: int, prefix_bits: int, bits: int, half: int) -> tuple[np.ndarray, np.ndarray]:
@@ -240,23 +245,48 @@ def ball_pairs(values: np.ndarray, prefix: int, prefix_bits: int, bits: int, hal
     return a[near], b[near]
 
 
-def candidate_pairs(prints: DataFrame, *, bits: int, radius: int, prefix_bits: int) -> DataFrame:
-    """a < b (id long): texts one of whose short prints (`fps`) lie within `radius` bits."""
-    half, low = radius // 2, bits - prefix_bits
-    flip = F.array(*[F.lit(m).cast("long") for m in flips(prefix_bits, half)])
-    tables = prints.select("id", F.posexplode("fps").alias("t", "fp"))
-    cell = F.transform(flip, lambda m: F.col("t").cast("long") * (1 << prefix_bits) + F.shiftright("fp", low).bitwiseXOR(m))
-    cells = tables.select("id", "fp", F.explode(cell).alias("cell"))
+def runs(t: pa.Table) -> tuple[pa.Table, np.ndarray, np.ndarray]:
+    """The rows by cell and id, where each row's cell begins and how many rows it has."""
+    cell, ids = t.column("cell").to_numpy(), t.column("id").to_numpy()
+    order = np.lexsort((ids, cell))
+    cell = cell[order]
+    begin = np.flatnonzero(np.append(True, cell[1:] != cell[:-1])) if len(cell) else np.zeros(0, dtype=np.int64)
+    size = np.diff(np.append(begin, len(cell)))
+    return t.take(pa.array(order)), np.repeat(begin, size), np.repeat(size, size)
 
-    def run(cell: tuple, t: pa.Table) -> pa.Table:
-        ids = t.column("id").to_numpy()
-        order = np.argsort(ids)
-        ids = ids[order]
-        values = t.column("fp").to_numpy()[order].astype(np.uint64)
-        a, b = ball_pairs(values, int(cell[0].as_py()) % (1 << prefix_bits), prefix_bits, bits, half)
-        return pa.table({"a": ids[a], "b": ids[b]})
 
-    return cells.groupBy("cell").applyInArrow(run, "a long, b long").distinct()
+def open_cells(cells: DataFrame, beyond: int) -> DataFrame:
+    """Of cells (cell, id, root) those whole that have two roots or more and more than `beyond` members."""
+    cells = cells.repartition(shuffle_width(cells.sparkSession), "cell")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        got = list(batches)
+        if got:
+            t, begin, size = runs(pa.Table.from_batches(got))
+            root = t.column("root").to_numpy()
+            apart = np.zeros(len(root) + 1, dtype=np.int64)
+            np.add.at(apart, begin, root != root[begin])
+            yield from t.filter(pa.array((apart[begin] > 0) & (size > beyond))).to_batches()
+
+    return cells.select("cell", "id", "root").mapInArrow(run, "cell long, id long, root long")
+
+
+def cell_pairs(cells: DataFrame, lo: int, hi: int) -> DataFrame:
+    """a < b of one cell and of two roots, where a is one of the cell's members from the `lo`th up to the `hi`th."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        got = list(batches)
+        if not got:
+            return
+        t, begin, size = runs(pa.Table.from_batches(got))
+        ids, root, at = t.column("id").to_numpy(), t.column("root").to_numpy(), np.arange(len(begin))
+        for p in range(lo, min(hi, int(size.max(initial=0)) - 1)):
+            at = at[at - begin[at] > p]
+            pivot = begin[at] + p
+            apart = root[pivot] != root[at]
+            yield pa.RecordBatch.from_arrays([pa.array(ids[pivot[apart]]), pa.array(ids[at[apart]])], names=["a", "b"])
+
+    return cells.mapInArrow(run, "a long, b long")
 
 
 def similar_links(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
@@ -277,41 +307,38 @@ def similar_links(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataF
 
 
 def similar_groups(
-    docs: DataFrame, *, key: str = "doc_id", text: str = "text", shingle: int = 5, similarity: float = 0.8, feature: int = 2, tables: int = 5, bits: int = 44, radius: int = 4, prefix_bits: int = 8, broadcast_rows: int = 500_000
+    docs: DataFrame, *, key: str = "doc_id", text: str = "text", shingle: int = 5, similarity: float = 0.8, bands: int = 28, band_rows: int = 5, broadcast_rows: int = 500_000
 ) -> DataFrame:
     """key, component (smallest key reachable over links of `similarity` or more) of every row.
 
     One 64-bit fingerprint cannot reach a similarity of 0.8 on five-word shingles:
     such pairs differ in some ten bits, too many for a ball. So candidates come from
-    `tables` shorter fingerprints of the runs of `feature` words (which an edited word
-    disturbs less), each searched by ball hashing, and every candidate pair that
-    can still join two groups is verified exactly on its shingle sets. Rounds
-    verify a growing number of candidates a text and drop those whose texts are in
-    one group by then, so a large group costs its size and not its square.
+    `bands` keys of `band_rows` minima over the shingle set itself: how likely a pair is to
+    share one hangs on its similarity alone and not on where the texts differ or how long
+    they are (at 0.8 and the defaults a pair is missed 1.5 times in 100,000). Every pair of
+    texts of one cell (a band's key) is verified exactly on its shingle sets, unless the two
+    are in one group by then: each cell's first member is asked against all others. So a large group costs its size and not its square.
 
     Texts with one shingle set are one text. Null and repeated keys do no harm: rows
     are judged by their texts, and a group of null keys alone has a null component. Blank and null texts are one group.
-    For more than some 10^8 distinct texts raise `bits`, `tables` and `prefix_bits`.
     """
-    if radius % 2 or bits <= prefix_bits or bits > 64 - prefix_bits:
-        raise ValueError("the radius must be even, and prefix_bits < bits <= 64 - prefix_bits")
     base = docs.select(F.col(key).alias("__key"), F.col(text).cast("binary").alias("__text"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            nodes, fps = [], []
+            nodes, keys = [], []
             for t in b.column("__text"):
-                words = word_hashes(t.as_py())
-                nodes.append(xxhash.xxh3_128_hexdigest(shingle_set(words, shingle).tobytes()))
-                fps.append(short_prints(shingle_set(words, feature), tables, bits))
-            yield pa.RecordBatch.from_arrays([b.column("__key"), pa.array(nodes), pa.array(fps, pa.list_(pa.int64()))], names=["__key", "node", "fps"])
+                grams = shingle_set(word_hashes(t.as_py()), shingle)
+                nodes.append(xxhash.xxh3_128_hexdigest(grams.tobytes()))
+                keys.append(band_keys(grams, bands, band_rows))
+            yield pa.RecordBatch.from_arrays([b.column("__key"), pa.array(nodes, pa.string()), pa.array(keys, pa.list_(pa.int64()))], names=["__key", "node", "cells"])
 
     kind = base.schema[0].dataType.simpleString()
-    prints = cut(base.mapInArrow(run, f"`__key` {kind}, node string, fps array<long>"))
-    distinct = prints.groupBy("node").agg(F.min("__key").alias("least"), F.min("fps").alias("fps"))
+    prints = cut(base.mapInArrow(run, f"`__key` {kind}, node string, cells array<long>"))
+    distinct = prints.groupBy("node").agg(F.min("__key").alias("least"), F.first("cells").alias("cells"))
     distinct = cut(cut(distinct.repartition(shuffle_width(docs.sparkSession))).withColumn("id", F.monotonically_increasing_id()))
-    open_ = cut(candidate_pairs(distinct.select("id", "fps"), bits=bits, radius=radius, prefix_bits=prefix_bits))
-    wanted = cut(distinct.join(open_.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "id", "left_semi").select("id", "node", F.col("least").alias("__key")))
+    cells = cut(open_cells(distinct.select("id", F.explode("cells").alias("cell")).withColumn("root", F.col("id")), 1))
+    wanted = cut(distinct.join(cells.select("id").distinct(), "id", "left_semi").select("id", "node", F.col("least").alias("__key")))
     if wanted.count() <= broadcast_rows:
         wanted = F.broadcast(wanted)
 
@@ -326,19 +353,27 @@ def similar_groups(
 
     sets = base.join(wanted, base["__key"].eqNullSafe(wanted["__key"])).select("id", "node", "__text").mapInArrow(gather, "id long, grams array<long>")
     sets = cut(sets.dropDuplicates(["id"]))
-    links, roots, most = None, None, 1
-    while open_.take(1):
-        rank = F.row_number().over(W.partitionBy("b").orderBy("a"))
-        asked = open_.withColumn("n", rank).filter(F.col("n") <= most).select("a", "b")
+    links, roots, failed = None, None, None
+    lo, hi, thin = 0, 1, True
+    while hi == 1 and cells.take(1):
+        asked = cell_pairs(cells, lo, hi)
+        # The first round asks each text once only, which settles most of a large group.
+        asked = asked.groupBy("b").agg(F.min("a").alias("a")).select("a", "b") if thin else asked.distinct()
+        if failed is not None:
+            asked = asked.join(failed, ["a", "b"], "left_anti")
         told = cut(similar_links(asked, sets, similarity))
-        good = told.filter("ok").select("a", "b")
-        links = good if links is None else links.union(good)
-        roots = components(links)
-        open_ = open_.join(told, ["a", "b"], "left_anti")
-        for side in ("a", "b"):
-            open_ = open_.join(roots.select(F.col("node").alias(side), F.col("root").alias(f"r{side}")), side, "left")
-        open_ = cut(open_.filter(F.coalesce("ra", "a") != F.coalesce("rb", "b")).select("a", "b"))
-        most *= 4
+        good, bad = told.filter("ok").select("a", "b"), told.filter("not ok").select("a", "b")
+        failed = bad if failed is None else failed.union(bad)
+        if good.take(1):
+            links = good if links is None else links.union(good)
+            roots = components(links)
+        lo, hi, thin = (lo, hi, False) if thin else (hi, 4 * hi + 1, False)
+        cells = cells.select("cell", "id")
+        if roots is None:
+            cells = cells.withColumn("root", F.col("id"))
+        else:
+            cells = cells.join(roots.withColumnRenamed("node", "id"), "id", "left").select("cell", "id", F.coalesce("root", "id").alias("root"))
+        cells = cut(open_cells(cells, lo + 1))
     named = distinct.select("node", "least", F.col("id").alias("root"))
     if roots is not None:
         named = distinct.join(roots.withColumnRenamed("node", "id"), "id", "left").select("node", "least", F.coalesce("root", "id").alias("root"))

@@ -268,6 +268,22 @@ def test_similar_groups_against_brute_force(spark):
     assert fingerprints.similar_groups(df).count() == len(rows) and fingerprints.similar_groups(df.limit(0)).count() == 0
 
 
+def test_similar_groups_finds_block_edits_of_long_texts(spark):
+    """Pairs at 0.8 to 0.87 that differ in one replaced or appended passage; a scheme with a recall of 0.9 fails here."""
+    rng = np.random.default_rng(8)
+    rows = []
+    for g in range(120):
+        n, more = (1000, 5000)[g % 2], rng.uniform(0.8, 0.87)
+        made = [f"w{w}" for w in rng.integers(0, 1 << 40, 2 * n)]
+        base, other = made[:n], made[n:]
+        cut = int(n * (1 - more) / (1 + more)) - 8 if g % 4 < 2 else int(n * (1 / more - 1)) - 8
+        at = int(rng.integers(0, n - cut))
+        copy = base[:at] + other[:cut] + base[at + cut :] if g % 4 < 2 else base + other[:cut]
+        rows += [(2 * g, " ".join(base)), (2 * g + 1, " ".join(copy))]
+    got = {r["doc_id"]: r["component"] for r in fingerprints.similar_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert [g for g in range(120) if got[2 * g + 1] != 2 * g] == []
+
+
 def rule_of(url):
     m = re.match(r"(?s)^.*?://([^/?#]*)([^?#]*)", url or "")
     host, path = ("".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in m[1]), m[2]) if m else ("", "")
