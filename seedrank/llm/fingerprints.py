@@ -317,7 +317,9 @@ def similar_groups(
     share one hangs on its similarity alone and not on where the texts differ or how long
     they are (at 0.8 and the defaults a pair is missed 1.5 times in 100,000). Every pair of
     texts of one cell (a band's key) is verified exactly on its shingle sets, unless the two
-    are in one group by then: each cell's first member is asked against all others. So a large group costs its size and not its square.
+    are in one group by then: rounds ask each cell's first member against all others, then
+    the next four, the next sixteen and so on up to its last, and cells that have become
+    one group leave. So a large group costs its size and not its square.
 
     Texts with one shingle set are one text. Null and repeated keys do no harm: rows
     are judged by their texts, and a group of null keys alone has a null component. Blank and null texts are one group.
@@ -355,7 +357,7 @@ def similar_groups(
     sets = cut(sets.dropDuplicates(["id"]))
     links, roots, failed = None, None, None
     lo, hi, thin = 0, 1, True
-    while hi == 1 and cells.take(1):
+    while cells.take(1):
         asked = cell_pairs(cells, lo, hi)
         # The first round asks each text once only, which settles most of a large group.
         asked = asked.groupBy("b").agg(F.min("a").alias("a")).select("a", "b") if thin else asked.distinct()

@@ -284,6 +284,18 @@ def test_similar_groups_finds_block_edits_of_long_texts(spark):
     assert [g for g in range(120) if got[2 * g + 1] != 2 * g] == []
 
 
+def test_similar_groups_asks_every_pair_of_a_large_cluster(spark):
+    """Texts of one template at 0.75, in which pairs far apart in id reach 0.8: a failed candidate must not stand for others."""
+    rng = np.random.default_rng(9)
+    words = lambda n: [f"w{w}" for w in rng.integers(0, 1 << 40, n)]
+    shared, rows = words(400), []
+    for g in range(150):
+        own = words(60)
+        rows += [(g, " ".join(shared + own)), (1000 + g, " ".join(shared + own[:30] + words(30)))]
+    got = {r["doc_id"]: r["component"] for r in fingerprints.similar_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {i + g: g for g in range(150) for i in (0, 1000)}
+
+
 def rule_of(url):
     m = re.match(r"(?s)^.*?://([^/?#]*)([^?#]*)", url or "")
     host, path = ("".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in m[1]), m[2]) if m else ("", "")
