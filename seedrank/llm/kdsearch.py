@@ -18,7 +18,8 @@ Scores are exact: float64 products are used only while every sum stays below
 Defined results. Vectors that are null or hold null, NaN or infinite components
 take no part, on either side. Vectors of different lengths do not meet. Rows
 with the query's id are the query's own and no candidates. Ties go to the
-smaller id. A query id that stands in several rows gets the best of all of them.
+smaller id. As in the SQL each row counts: a vector that stands in several rows takes
+so many ranks, and a query id that stands in several rows ranks the results of all of them.
 """
 
 from __future__ import annotations
@@ -68,8 +69,9 @@ def search_shard(ids: np.ndarray, vectors: np.ndarray, q_ids: np.ndarray, querie
     bound = tree.upper(q)
     walk = np.argsort(-bound, axis=1)
     n, size = len(q), len(ids)
-    # A key orders by score and then by smaller id: score * 2**16 + (2**16 - 1 - rank of the id in the shard).
-    nothing = -(1 << 62)
+    # A key orders by score and then by smaller id: score * unit + (unit - 1 - rank of the id in the shard).
+    unit = 1 << 16 if exact else size
+    nothing = -(1 << 62) if exact else -(1 << 400)  # under every key
     best = np.full((n, k), nothing, dtype=np.int64 if exact else object)
     own = {int(i): j for j, i in enumerate(q_ids)}
     owned = np.array([own.get(int(i), -1) for i in ids])
@@ -79,7 +81,7 @@ def search_shard(ids: np.ndarray, vectors: np.ndarray, q_ids: np.ndarray, querie
         leaf_of = walk[live, r]
         kth = best[live].min(axis=1)
         reach = bound[live, leaf_of]
-        keep = (reach >= floor[live]) & ((kth == nothing) | (reach >= kth // (1 << 16)))
+        keep = (reach >= floor[live]) & ((kth == nothing) | (reach >= kth // unit))
         live, leaf_of = live[keep], leaf_of[keep]  # bounds only fall along the walk: who stops is done
         if not len(live):
             break
@@ -88,12 +90,11 @@ def search_shard(ids: np.ndarray, vectors: np.ndarray, q_ids: np.ndarray, querie
             a, z = tree.leaves[f]
             rows = tree.order[a:z]
             score = q[who] @ v[rows].T
-            key = (score.astype(np.int64) if exact else score) * (1 << 16 if exact else size) + ((1 << 16) - 1 if exact else size - 1) - rows[None, :]
+            key = (score.astype(np.int64) if exact else score) * unit + (unit - 1) - rows[None, :]
             for c in np.flatnonzero(owned[rows] >= 0):
                 key[q_ids[who] == ids[rows[c]], c] = nothing
             both = np.concatenate([best[who], key], axis=1)
             best[who] = np.partition(both, both.shape[1] - k, axis=1)[:, -k:] if exact else np.sort(both, axis=1)[:, -k:]
-    unit = 1 << 16 if exact else size
     row, col = np.nonzero(best != nothing)
     key = best[row, col]
     score, rank = key // unit, unit - 1 - key % unit
@@ -135,7 +136,7 @@ def top_inner_products(vectors: DataFrame, is_query: Column, *, key: str = "vec_
                 q_ids, ids = np.frombuffer(r.ids, np.int64), np.frombuffer(r.s_ids, np.int64)
                 q = np.frombuffer(r.rows, np.int64).reshape(len(q_ids), r.dim)
                 v = np.frombuffer(r.s_rows, np.int64).reshape(len(ids), r.dim)
-                floor = np.full(len(q), -(1 << 62)) if r.floors is None else np.frombuffer(r.floors, np.int64)
+                floor = np.full(len(q), -(1 << 63)) if r.floors is None else np.frombuffer(r.floors, np.int64)
                 row, got, score = search_shard(ids, v, q_ids, q, floor, k, leaf)
                 yield pd.DataFrame({"dim": r.dim, "block": r.block, "home": r.part, "query_id": q_ids[row], "id": got, "score": score, "at": row})
 
@@ -144,7 +145,7 @@ def top_inner_products(vectors: DataFrame, is_query: Column, *, key: str = "vec_
 
     def floors(g: pd.DataFrame) -> pd.DataFrame:
         n = int(g["n_at"].iloc[0])
-        low = np.full(n, -(1 << 62), dtype=np.int64)
+        low = np.full(n, -(1 << 63), dtype=np.int64)
         top = g.groupby("at")["score"].agg(["size", "min"])
         top = top[top["size"] >= k]
         low[top.index.to_numpy()] = top["min"].to_numpy()
@@ -155,6 +156,6 @@ def top_inner_products(vectors: DataFrame, is_query: Column, *, key: str = "vec_
     away = asked.join(low, ["dim", "block"], "left").withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
     away = away.filter(F.col("part") != F.pmod("block", F.col("parts"))).repartition("dim", "part", "block").join(index, ["dim", "part"])
     rest = away.mapInPandas(look, found + ", at long")
-    every = first.union(rest).select("query_id", "id", "score").distinct()
+    every = first.union(rest).select("query_id", "id", "score")
     w = W.partitionBy("query_id").orderBy(F.col("score").desc(), F.col("id"))
     return every.withColumn("rank", F.row_number().over(w)).filter(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), F.col("id").alias(key), "score")

@@ -162,6 +162,33 @@ def test_topk_large_components_and_empty(spark):
     assert kdsearch.top_inner_products(df.limit(0), F.col("vec_id") == 0).count() == 0
 
 
+def test_topk_counts_repeated_rows(spark):
+    """Each row of a repeated candidate, and of a repeated query, takes a place, as in the SQL."""
+    rng = np.random.default_rng(4)
+    rows = [(i, [float(x) for x in rng.integers(-3, 4, 4)]) for i in range(60)] + [(7, [4.0] * 4)] * 25 + [(70, [3.0, 4.0, 4.0, 4.0])] * 8 + [(0, [1.0, 2.0, 3.0, 0.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = sorted(tuple(r) for r in kdsearch.top_inner_products(df, F.col("vec_id") % 20 == 0, shard_rows=30, leaf=4).collect())
+    want = []
+    for q in (0, 20, 40):
+        scored = sorted((-int(np.dot(a, b) * 4096), i) for j, b in rows if j == q for i, a in rows if i != q)
+        want += [(q, k + 1, i, -s) for k, (s, i) in enumerate(scored[:20])]
+    assert got == want
+
+
+def test_topk_of_a_shard_beyond_exact_floats():
+    """More rows than 2**16 in a shard, and components whose keys fall under -2**62."""
+    rng = np.random.default_rng(5)
+    # Small positive scores and many rows: the wrong unit makes the pruning bound too large.
+    v = np.concatenate([rng.integers(0, 40, (70_000, 2)), rng.integers(1 << 29, 1 << 30, (50, 2)) * -(1 << 1)])
+    for vectors, q in ((v[:70_000], np.array([[3, 5], [7, 1]])), (v[70_000:], np.array([[1 << 30, 1 << 30]]))):
+        ids = np.arange(len(vectors))
+        row, got, score = kdsearch.search_shard(ids, vectors, np.arange(len(q)) - 9, q, np.full(len(q), -(1 << 63)), 20, 64)
+        for r in range(len(q)):
+            s = vectors @ q[r]
+            order = np.lexsort((ids, -s))[:20]
+            assert sorted(zip(score[row == r].tolist(), got[row == r].tolist(), strict=True)) == sorted(zip(s[order].tolist(), ids[order].tolist(), strict=True))
+
+
 # 4
 
 
