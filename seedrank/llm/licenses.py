@@ -1,12 +1,12 @@
 """License scans by a positional index of rare words.
 
-Templates of licence notices are indexed by (word, position). Of each text the
-`rarest` licence words with the highest IDF (document frequency over all texts
-of the scan) are looked up; every posting votes for the template's start that
-would bring the word to its place. Starts on which enough of the template's
-rare-word weight agrees are candidates, their share of all the template's weight
-that stands in place is the score, and one is accepted only if a mandatory key
-phrase of the template stands inside the stretch.
+Templates of licence notices are indexed by (word, position). Of each template its
+rarest words (by document frequency over all texts of the scan) are indexed, so many that
+the others together weigh less than the `share` that is asked for: whatever reaches it has
+one of these in place. Every place of one in a text gives the template's start that
+would bring the word to its place. The share of all the template's weight that stands in
+place is the score, and a start is accepted only if a mandatory key phrase of the
+template stands inside the stretch.
 
 Beside that, exact phrases are counted: places where a phrase's words stand consecutively.
 
@@ -55,38 +55,28 @@ def words_of(text: bytes | None) -> list[bytes]:
 
 
 class PositionalIndex:
-    def __init__(self, templates: list[tuple[str, str, list[str]]], n_docs: int, df: dict[bytes, int], rarest: int, share: float, min_idf: float):
+    def __init__(self, templates: list[tuple[str, str, list[str]]], n_docs: int, df: dict[bytes, int], share: float, min_idf: float):
         idf = lambda w: math.log((n_docs + 1) / (df.get(w, 0) + 1))
-        self.rarest, self.share = rarest, share
+        self.share = share
         self.labels = [t[0] for t in templates]
         self.words = [t[1].encode().split() for t in templates]
         self.keys = [[b" " + k.encode() + b" " for k in t[2]] for t in templates]
         self.idf = {w: i for ws in self.words for w in ws if (i := idf(w)) >= min_idf}
+        self.mass = [sum(self.idf.get(w, 0.0) for w in ws) for ws in self.words]
         self.postings: dict[bytes, list[tuple[int, int]]] = defaultdict(list)
         for t, ws in enumerate(self.words):
-            for p, w in enumerate(ws):
-                if w in self.idf:
-                    self.postings[w].append((t, p))
-        self.mass = [sum(self.idf.get(w, 0.0) for w in ws) for ws in self.words]
+            spare = (1 - share + 1e-9) * self.mass[t]  # what may be out of place
+            for p in sorted((p for p, w in enumerate(ws) if w in self.idf), key=lambda p: (-self.idf[ws[p]], p)):
+                if spare < 0:
+                    break
+                self.postings[ws[p]].append((t, p))
+                spare -= self.idf[ws[p]]
 
     def match(self, words: list[bytes]) -> dict[str, float]:
         """The best accepted score of each label."""
-        places: dict[bytes, list[int]] = defaultdict(list)
-        for i, w in enumerate(words):
-            if w in self.idf:
-                places[w].append(i)
-        if not places:
-            return {}
-        rare = sorted(places, key=lambda w: (-self.idf[w], w))[: self.rarest]
-        votes: dict[tuple[int, int], float] = defaultdict(float)
-        for w in rare:
-            for t, p in self.postings[w]:
-                for i in places[w]:
-                    votes[t, i - p] += self.idf[w]
+        starts = {(t, i - p) for i, w in enumerate(words) if w in self.postings for t, p in self.postings[w]}
         out: dict[str, float] = {}
-        for (t, start), weight in votes.items():
-            if weight < 0.5 * self.share * self.mass[t]:
-                continue
+        for t, start in starts:
             ws = self.words[t]
             there = sum(self.idf.get(w, 0.0) for p, w in enumerate(ws) if 0 <= start + p < len(words) and words[start + p] == w)
             score = there / self.mass[t] if self.mass[t] else 0.0
@@ -129,11 +119,11 @@ def word_frequencies(docs: DataFrame, text: str, vocabulary: set[bytes]) -> tupl
     return counts.pop(b"", 0), counts
 
 
-def scan_licenses(docs: DataFrame, *, key: str = "doc_id", text: str = "text", templates: list | None = None, phrases: dict[str, str] | None = None, rarest: int = 12, share: float = 0.7, min_idf: float = 1.0) -> DataFrame:
+def scan_licenses(docs: DataFrame, *, key: str = "doc_id", text: str = "text", templates: list | None = None, phrases: dict[str, str] | None = None, share: float = 0.7, min_idf: float = 1.0) -> DataFrame:
     """key, n_words, n_base, first_word, last_word, base_labels, labels, score of every row."""
     templates, phrases = TEMPLATES if templates is None else templates, PHRASES if phrases is None else phrases
     n, df = word_frequencies(docs, text, {w for t in templates for w in t[1].encode().split()})
-    index = PositionalIndex(templates, n, df, rarest, share, min_idf)
+    index = PositionalIndex(templates, n, df, share, min_idf)
     base = docs.select(F.col(key).alias("__key"), F.col(text).cast("binary").alias("__text"))
     kinds = [("n_words", pa.int64()), ("n_base", pa.int64()), ("first_word", pa.int64()), ("last_word", pa.int64()), ("base_labels", pa.string()), ("labels", pa.string()), ("score", pa.float64())]
 

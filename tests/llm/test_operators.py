@@ -543,3 +543,11 @@ def test_licenses_templates(spark):
     rows = [(100, "x y z This work is licensed under the GNU General Public License, version 3. more", "en", "a"), (101, "general public license of the gnu version 3 licensed", "en", "a"), (102, "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met", "en", "a")]
     got = {r["doc_id"]: r["labels"] for r in licenses.scan_licenses(docs(spark, filler + rows)).collect()}
     assert got[100] == "gpl-3" and got[101] == "" and got[102] == "bsd" and all(got[i] == "" for i in range(50))
+
+
+def test_licenses_of_a_text_with_many_notices(spark):
+    """Every template is found, though the text holds far more licence words than any one of them."""
+    filler = [(i, f"common words of text number {i}", "en", "a") for i in range(50)]
+    rows = [(100, " x y ".join(t[1] for t in licenses.TEMPLATES), "en", "a")]
+    got = {r["doc_id"]: r["labels"] for r in licenses.scan_licenses(docs(spark, filler + rows)).collect()}
+    assert got[100] == ",".join(sorted({t[0] for t in licenses.TEMPLATES}))
