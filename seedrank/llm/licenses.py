@@ -55,18 +55,18 @@ def words_of(text: bytes | None) -> list[bytes]:
 
 
 class PositionalIndex:
-    def __init__(self, templates: list[tuple[str, str, list[str]]], n_docs: int, df: dict[bytes, int], share: float, min_idf: float):
-        idf = lambda w: math.log((n_docs + 1) / (df.get(w, 0) + 1))
+    def __init__(self, templates: list[tuple[str, str, list[str]]], n_docs: int, df: dict[bytes, int], share: float):
+        idf = lambda w: math.log(1 + n_docs / max(1, df.get(w, 0)))  # noqa: E731  # over zero, however common the word
         self.share = share
         self.labels = [t[0] for t in templates]
         self.words = [t[1].encode().split() for t in templates]
         self.keys = [[b" " + k.encode() + b" " for k in t[2]] for t in templates]
-        self.idf = {w: i for ws in self.words for w in ws if (i := idf(w)) >= min_idf}
-        self.mass = [sum(self.idf.get(w, 0.0) for w in ws) for ws in self.words]
+        self.idf = {w: idf(w) for ws in self.words for w in ws}
+        self.mass = [sum(self.idf[w] for w in ws) for ws in self.words]
         self.postings: dict[bytes, list[tuple[int, int]]] = defaultdict(list)
         for t, ws in enumerate(self.words):
             spare = (1 - share + 1e-9) * self.mass[t]  # what may be out of place
-            for p in sorted((p for p, w in enumerate(ws) if w in self.idf), key=lambda p: (-self.idf[ws[p]], p)):
+            for p in sorted(range(len(ws)), key=lambda p: (-self.idf[ws[p]], p)):
                 if spare < 0:
                     break
                 self.postings[ws[p]].append((t, p))
@@ -78,7 +78,7 @@ class PositionalIndex:
         out: dict[str, float] = {}
         for t, start in starts:
             ws = self.words[t]
-            there = sum(self.idf.get(w, 0.0) for p, w in enumerate(ws) if 0 <= start + p < len(words) and words[start + p] == w)
+            there = sum(self.idf[w] for p, w in enumerate(ws) if 0 <= start + p < len(words) and words[start + p] == w)
             score = there / self.mass[t] if self.mass[t] else 0.0
             if score >= self.share and score > out.get(self.labels[t], 0.0):
                 stretch = b" " + b" ".join(words[max(0, start - 2) : start + len(ws) + 2]) + b" "
@@ -119,11 +119,11 @@ def word_frequencies(docs: DataFrame, text: str, vocabulary: set[bytes]) -> tupl
     return counts.pop(b"", 0), counts
 
 
-def scan_licenses(docs: DataFrame, *, key: str = "doc_id", text: str = "text", templates: list | None = None, phrases: dict[str, str] | None = None, share: float = 0.7, min_idf: float = 1.0) -> DataFrame:
+def scan_licenses(docs: DataFrame, *, key: str = "doc_id", text: str = "text", templates: list | None = None, phrases: dict[str, str] | None = None, share: float = 0.7) -> DataFrame:
     """key, n_words, n_base, first_word, last_word, base_labels, labels, score of every row."""
     templates, phrases = TEMPLATES if templates is None else templates, PHRASES if phrases is None else phrases
     n, df = word_frequencies(docs, text, {w for t in templates for w in t[1].encode().split()})
-    index = PositionalIndex(templates, n, df, share, min_idf)
+    index = PositionalIndex(templates, n, df, share)
     base = docs.select(F.col(key).alias("__key"), F.col(text).cast("binary").alias("__text"))
     kinds = [("n_words", pa.int64()), ("n_base", pa.int64()), ("first_word", pa.int64()), ("last_word", pa.int64()), ("base_labels", pa.string()), ("labels", pa.string()), ("score", pa.float64())]
 

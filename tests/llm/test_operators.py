@@ -551,3 +551,11 @@ def test_licenses_of_a_text_with_many_notices(spark):
     rows = [(100, " x y ".join(t[1] for t in licenses.TEMPLATES), "en", "a")]
     got = {r["doc_id"]: r["labels"] for r in licenses.scan_licenses(docs(spark, filler + rows)).collect()}
     assert got[100] == ",".join(sorted({t[0] for t in licenses.TEMPLATES}))
+
+
+def test_licenses_of_a_table_under_one_notice(spark):
+    """A notice is found however many of the texts hold it, and in a table of one text."""
+    notice = licenses.TEMPLATES[0][1]
+    for n in (1, 40):
+        got = licenses.scan_licenses(docs(spark, [(i, f"file {i}: {notice}", "en", "a") for i in range(n)])).collect()
+        assert [r["labels"] for r in got] == ["mit"] * n and all(r["score"] == pytest.approx(1) for r in got)
