@@ -5,7 +5,8 @@ characters that mixes letters and digits is a candidate. A window of `window`
 characters slides over it; its Shannon entropy is kept up by counts a class of
 characters, each step taking one character out and one in. A candidate whose
 highest window passes its class's threshold is a secret, unless an allow-list
-pattern knows it for harmless or it lies in a base span.
+pattern knows the whole of it for harmless or it lies in a base span. Windows that
+touch a stretch known to be harmless do not count; the others of the candidate do.
 
 Places are found without a UDF: what stands between matches (split) and the
 matches themselves (extract) alternate, so running lengths give every start.
@@ -25,15 +26,19 @@ ACCESS = r"AKIA[A-Z0-9]{14,}"  # the run of 18 and more: a shorter run holds no
 HEX = r"[0-9a-f]{16,}"
 CANDIDATE = r"[A-Za-z0-9+/_=-]{20,}"
 
-#: Candidates known to be harmless.
+#: Fixed value: a segment of a name or path as people write it, of one case but for a capital, digits at its end.
+SEGMENT = r"(?:[A-Z]?[a-z_-]{1,15}[0-9]{0,4}|[A-Z_-]{1,16}[0-9]{0,4}|[0-9]{1,8})"
+
+#: Candidates known to be harmless as a whole.
 ALLOWED = (
     r"^[0-9a-fA-F]{8}-[0-9a-fA-F]{4}-[0-9a-fA-F]{4}-[0-9a-fA-F]{4}-[0-9a-fA-F]{12}$",
-    r"(?i)example|sample|dummy|placeholder|changeme",
-    r"(.)\1{5}",
-    r"^[A-Za-z]+([-_/][A-Za-z0-9]{1,12})+$",
-    r"^(/?[A-Za-z0-9_-]{1,16}){4,}$(?<=/[A-Za-z0-9_-]{1,16})",
+    rf"^[A-Za-z]{{1,16}}([-_/]{SEGMENT})+$",
+    rf"^{SEGMENT}?(/{SEGMENT}){{2,}}/?$",
 )
 
+#: Fixed value: stretches known to be harmless; what stands beside them is judged by itself.
+HARMLESS = r"(?i:example|sample|dummy|placeholder|changeme)|(.)\1{5,}"
+
 #: Bits of entropy of a window of 20 that make a secret, for hexadecimal candidates and for others.
 HEX_BITS, MIXED_BITS = 3.0, 3.7
 
@@ -92,14 +97,17 @@ def entropy_spans(text: Column, base: Column, window: int) -> Column:
     """Spans of candidates that pass, but for those inside a base span."""
     spans = found_spans(text, CANDIDATE, 3)
 
+    def strong(piece: Column) -> Column:
+        bits = F.when(piece.rlike("^[0-9a-fA-F]+$"), F.lit(HEX_BITS)).otherwise(F.lit(MIXED_BITS))
+        return (F.length(piece) >= window) & piece.rlike("[0-9]") & piece.rlike("[A-Za-z]") & (peak_entropy(piece, window) >= bits)
+
     def passes(s: Column) -> Column:
         c = F.substring(text, s["start"] + 1, s["end"] - s["start"])
         harmless = F.lit(False)
         for a in ALLOWED:
             harmless = harmless | c.rlike(a)
-        bits = F.when(c.rlike("^[0-9a-fA-F]+$"), F.lit(HEX_BITS)).otherwise(F.lit(MIXED_BITS))
         inside = F.exists(base, lambda b: (b["start"] <= s["start"]) & (b["end"] >= s["end"]))
-        return c.rlike("[0-9]") & c.rlike("[A-Za-z]") & ~harmless & ~inside & (peak_entropy(c, window) >= bits)
+        return c.rlike("[0-9]") & c.rlike("[A-Za-z]") & ~harmless & ~inside & F.exists(F.split(c, HARMLESS), strong)
 
     return F.filter(spans, passes)
 

@@ -395,6 +395,18 @@ def test_secrets_entropy(spark):
     assert found("antidisestablishmentarianism") == []
 
 
+def test_secrets_are_not_taken_for_paths_or_examples(spark):
+    """Keys with a slash in them and keys beside a harmless stretch are found; paths and names are not."""
+    rng = random.Random(11)
+    alphabet = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"
+    slashed = lambda n: [k[:at] + "/" + k[at + 1 :] for k in ("".join(rng.choice(alphabet) for _ in range(40)) for _ in range(n)) for at in (rng.randint(24, 38),)]
+    keys = ["wJalrXUtnFEMIK7MDENGbPxRf/iCYq8Tz3aX", "Zk3Qw9Lr7Tn2Vx5Bc8Md1Fgexample", "aaaaaaaaZk3Qw9Lr7Tn2Vx5Bc8Md1Fg", *slashed(60)]
+    clean = ["src/main/python/tests/helpers2", "/usr/share/doc/package12/README", "my-long-kebab-case-name-v2", "exampleexampleexample123", "Zk3Qw9Lr7Texamplen2Vx5Bc8"]
+    df = spark.createDataFrame([(i, t) for i, t in enumerate(keys + clean)], "doc_id long, text string")
+    got = {r["doc_id"] for r in secrets.scan_secrets(df).collect() if r["spans"]}
+    assert got == {i for i, k in enumerate(keys) if peak(k) >= 3.7}
+
+
 # 7
 
 
