@@ -312,7 +312,7 @@ def test_similar_groups_finds_block_edits_of_long_texts(spark):
 
 
 def test_similar_groups_asks_every_pair_of_a_large_cluster(spark):
-    """Texts of one template at 0.75, in which pairs far apart in id reach 0.8: a failed candidate must not stand for others."""
+    """Texts of one template at 0.77, in which pairs far apart in id reach 0.8: a failed candidate must not stand for others."""
     rng = np.random.default_rng(9)
     words = lambda n: [f"w{w}" for w in rng.integers(0, 1 << 40, n)]
     shared, rows = words(400), []
