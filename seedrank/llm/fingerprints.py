@@ -169,219 +169,5 @@ def near_duplicate_groups(docs: DataFrame, *, key: str = "doc_id", text: str = "
     return prints.join(of_print, "fp").select(key, "fp", "component", "n_prints")
 
 
-#: Multipliers of a 64-bit finalising mix, and the step between the tables' streams.
-MIX_A, MIX_B, STEP = 0xBF58476D1CE4E5B9, 0x94D049BB133111EB, 0x9E3779B97F4A7C15
-
-
-def mixed(h: np.ndarray) -> np.ndarray:
-    h = (h ^ (h >> np.uint64(30))) * np.uint64(MIX_A)
-    h = (h ^ (h >> np.uint64(27))) * np.uint64(MIX_B)
-    return h ^ (h >> np.uint64(31))
-
-
-def word_hashes(text: bytes | None) -> np.ndarray:
-    words = (text or b"").lower().split()
-    return np.fromiter(map(xxhash.xxh64_intdigest, words), dtype=np.uint64, count=len(words))
-
-
-def shingle_set(words: np.ndarray, k: int) -> np.ndarray:
-    """Sorted hashes of the distinct runs of k words; fewer words are one run, none are none."""
-    n = len(words) - min(k, len(words)) + 1 if len(words) else 0
-    h = np.full(n, len(words) if len(words) < k else k, dtype=np.uint64)
-    for i in range(min(k, len(words))):
-        h = mixed(h * np.uint64(STEP) + words[i : i + n])
-    return np.unique(h)
-
-
-def band_keys(grams: np.ndarray, bands: int, rows: int) -> np.ndarray:
-    """A key for each band of `rows` minima over hashes of the set, as signed numbers; an empty set has none.
-
-    Two sets share a band's key with a probability of their Jaccard similarity to the power of `rows`.
-    """
-    if not len(grams):
-        return np.zeros(0, dtype=np.int64)
-    salt = mixed(np.arange(1, bands * rows + 1, dtype=np.uint64) * np.uint64(STEP))
-    times = mixed(salt) | np.uint64(1)
-    low = np.full(bands * rows, np.iinfo(np.uint64).max, dtype=np.uint64)
-    for i in range(0, len(grams), 4096):
-        low = np.minimum(low, ((grams[None, i : i + 4096] ^ salt[:, None]) * times[:, None]).min(axis=1))
-    key = np.arange(1, bands + 1, dtype=np.uint64)
-    for r in range(rows):
-        key = mixed(key * np.uint64(STEP) + low[r::rows])
-    return key.view(np.int64)
-
-
-def ball_pairs(values: np.ndarray, prefix: int, prefix_bits: int, bits: int, half: int) -> tuple[np.ndarray, np.ndarray]:
-    """Positions (a < b) in `values` that meet on a variant beginning with `prefix`.
-
-    Of those on one variant each is paired with the first and with the one before
-    it, never all with all. Variants are built in slices, as in ball_links.
-    """
-    low, n = bits - prefix_bits, len(values)
-    away = np.bitwise_count((values >> np.uint64(low)) ^ np.uint64(prefix)).astype(np.int64)
-    suffix = values & np.uint64((1 << low) - 1)
-    index_bits = max(1, int(n - 1).bit_length())
-    total = sum(int((away == k).sum()) * len(flips(low, half - k)) for k in range(half + 1))
-    sub_bits = max(0, min(low, max(int(np.ceil(np.log2(max(1, total / 2_000_000)))), low + index_bits - 64)))
-    sub_low = low - sub_bits
-    masks = {k: np.array(flips(sub_low, k), dtype=np.uint64) << np.uint64(index_bits) for k in range(half + 1)}
-    head = suffix >> np.uint64(sub_low)
-    row = ((suffix & np.uint64((1 << sub_low) - 1)) << np.uint64(index_bits)) | np.arange(n, dtype=np.uint64)
-    found = [np.zeros(0, dtype=np.int64)]
-    for s in range(1 << sub_bits):
-        left = half - away - np.bitwise_count(head ^ np.uint64(s)).astype(np.int64)
-        key = np.concatenate([(row[left == k][:, None] ^ masks[k][None, :]).ravel() for k in range(half + 1)])
-        key.sort()
-        variant, who = key >> np.uint64(index_bits), (key & np.uint64((1 << index_bits) - 1)).astype(np.int64)
-        same = np.flatnonzero(variant[1:] == variant[:-1]) + 1
-        if len(same):
-            begins = np.ones(len(variant), dtype=bool)
-            begins[same] = False
-            first = np.flatnonzero(begins)[np.cumsum(begins)[same] - 1]
-            found.append(np.unique(np.concatenate([who[first] * n + who[same], who[same - 1] * n + who[same]])))
-    pair = np.unique(np.concatenate(found))
-    a, b = pair // n, pair % n
-    near = np.bitwise_count(values[a] ^ values[b]) <= 2 * half
-    return a[near], b[near]
-
-
-def runs(t: pa.Table) -> tuple[pa.Table, np.ndarray, np.ndarray]:
-    """The rows by cell and id, where each row's cell begins and how many rows it has."""
-    cell, ids = t.column("cell").to_numpy(), t.column("id").to_numpy()
-    order = np.lexsort((ids, cell))
-    cell = cell[order]
-    begin = np.flatnonzero(np.append(True, cell[1:] != cell[:-1])) if len(cell) else np.zeros(0, dtype=np.int64)
-    size = np.diff(np.append(begin, len(cell)))
-    return t.take(pa.array(order)), np.repeat(begin, size), np.repeat(size, size)
-
-
-def open_cells(cells: DataFrame, beyond: int) -> DataFrame:
-    """Of cells (cell, id, root) those whole that have two roots or more and more than `beyond` members."""
-    cells = cells.repartition(shuffle_width(cells.sparkSession), "cell")
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        got = list(batches)
-        if got:
-            t, begin, size = runs(pa.Table.from_batches(got))
-            root = t.column("root").to_numpy()
-            apart = np.zeros(len(root) + 1, dtype=np.int64)
-            np.add.at(apart, begin, root != root[begin])
-            yield from t.filter(pa.array((apart[begin] > 0) & (size > beyond))).to_batches()
-
-    return cells.select("cell", "id", "root").mapInArrow(run, "cell long, id long, root long")
-
-
-def cell_pairs(cells: DataFrame, lo: int, hi: int) -> DataFrame:
-    """a < b of one cell and of two roots, where a is one of the cell's members from the `lo`th up to the `hi`th."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        got = list(batches)
-        if not got:
-            return
-        t, begin, size = runs(pa.Table.from_batches(got))
-        ids, root, at = t.column("id").to_numpy(), t.column("root").to_numpy(), np.arange(len(begin))
-        for p in range(lo, min(hi, int(size.max(initial=0)) - 1)):
-            at = at[at - begin[at] > p]
-            pivot = begin[at] + p
-            apart = root[pivot] != root[at]
-            yield pa.RecordBatch.from_arrays([pa.array(ids[pivot[apart]]), pa.array(ids[at[apart]])], names=["a", "b"])
-
-    return cells.mapInArrow(run, "a long, b long")
-
-
-def similar_links(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
-    """The pairs (a, b) whose shingle sets (id, grams sorted) have at least this Jaccard similarity."""
-    a = sets.select(F.col("id").alias("a"), F.col("grams").alias("ga"))
-    b = sets.select(F.col("id").alias("b"), F.col("grams").alias("gb"))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for t in batches:
-            ok = []
-            for x, y in zip(t.column("ga"), t.column("gb"), strict=True):
-                x, y = x.values.to_numpy(), y.values.to_numpy()
-                both = len(np.intersect1d(x, y, assume_unique=True))
-                ok.append(bool(both >= similarity * (len(x) + len(y) - both) - 1e-9))
-            yield pa.RecordBatch.from_arrays([t.column("a"), t.column("b"), pa.array(ok, pa.bool_())], names=["a", "b", "ok"])
-
-    return pairs.join(a, "a").join(b, "b").select("a", "b", "ga", "gb").mapInArrow(run, "a long, b long, ok boolean")
-
-
-def similar_groups(
-    docs: DataFrame, *, key: str = "doc_id", text: str = "text", shingle: int = 5, similarity: float = 0.8, bands: int = 28, band_rows: int = 5, broadcast_rows: int = 500_000
-) -> DataFrame:
-    """key, component (smallest key reachable over links of `similarity` or more) of every row.
-
-    One 64-bit fingerprint cannot reach a similarity of 0.8 on five-word shingles:
-    such pairs differ in some ten bits, too many for a ball. So candidates come from
-    `bands` keys of `band_rows` minima over the shingle set itself: how likely a pair is to
-    share one hangs on its similarity alone and not on where the texts differ or how long
-    they are (at 0.8 and the defaults a pair is missed 1.5 times in 100,000). Every pair of
-    texts of one cell (a band's key) is verified exactly on its shingle sets, unless the two
-    are in one group by then: rounds ask each cell's first member against all others, then
-    the next four, the next sixteen and so on up to its last, and cells that have become
-    one group leave. So a large group costs its size and not its square.
-
-    Texts with one shingle set are one text. Null and repeated keys do no harm: rows
-    are judged by their texts, and a group of null keys alone has a null component. Blank and null texts are one group.
-    """
-    base = docs.select(F.col(key).alias("__key"), F.col(text).cast("binary").alias("__text"))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            nodes, keys = [], []
-            for t in b.column("__text"):
-                grams = shingle_set(word_hashes(t.as_py()), shingle)
-                nodes.append(xxhash.xxh3_128_hexdigest(grams.tobytes()))
-                keys.append(band_keys(grams, bands, band_rows))
-            yield pa.RecordBatch.from_arrays([b.column("__key"), pa.array(nodes, pa.string()), pa.array(keys, pa.list_(pa.int64()))], names=["__key", "node", "cells"])
-
-    kind = base.schema[0].dataType.simpleString()
-    prints = cut(base.mapInArrow(run, f"`__key` {kind}, node string, cells array<long>"))
-    distinct = prints.groupBy("node").agg(F.min("__key").alias("least"), F.first("cells").alias("cells"))
-    distinct = cut(cut(distinct.repartition(shuffle_width(docs.sparkSession))).withColumn("id", F.monotonically_increasing_id()))
-    cells = cut(open_cells(distinct.select("id", F.explode("cells").alias("cell")).withColumn("root", F.col("id")), 1))
-    wanted = cut(distinct.join(cells.select("id").distinct(), "id", "left_semi").select("id", "node", F.col("least").alias("__key")))
-    if wanted.count() <= broadcast_rows:
-        wanted = F.broadcast(wanted)
-
-    def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            for i, node, t in zip(b.column("id"), b.column("node"), b.column("__text"), strict=True):
-                grams = shingle_set(word_hashes(t.as_py()), shingle)
-                if xxhash.xxh3_128_hexdigest(grams.tobytes()) != node.as_py():
-                    continue  # another text under the same key
-                grams = grams.view(np.int64)
-                yield pa.RecordBatch.from_arrays([pa.array([i.as_py()], pa.int64()), pa.array([np.sort(grams)], pa.list_(pa.int64()))], names=["id", "grams"])
-
-    sets = base.join(wanted, base["__key"].eqNullSafe(wanted["__key"])).select("id", "node", "__text").mapInArrow(gather, "id long, grams array<long>")
-    sets = cut(sets.dropDuplicates(["id"]))
-    links, roots, failed = None, None, None
-    lo, hi, thin = 0, 1, True
-    while cells.take(1):
-        asked = cell_pairs(cells, lo, hi)
-        # The first round asks each text once only, which settles most of a large group.
-        asked = asked.groupBy("b").agg(F.min("a").alias("a")).select("a", "b") if thin else asked.distinct()
-        if failed is not None:
-            asked = asked.join(failed, ["a", "b"], "left_anti")
-        told = cut(similar_links(asked, sets, similarity))
-        good, bad = told.filter("ok").select("a", "b"), told.filter("not ok").select("a", "b")
-        failed = bad if failed is None else failed.union(bad)
-        if good.take(1):
-            links = good if links is None else links.union(good)
-            roots = components(links)
-        lo, hi, thin = (lo, hi, False) if thin else (hi, 4 * hi + 1, False)
-        cells = cells.select("cell", "id")
-        if roots is None:
-            cells = cells.withColumn("root", F.col("id"))
-        else:
-            cells = cells.join(roots.withColumnRenamed("node", "id"), "id", "left").select("cell", "id", F.coalesce("root", "id").alias("root"))
-        cells = cut(open_cells(cells, lo + 1))
-    named = distinct.select("node", "least", F.col("id").alias("root"))
-    if roots is not None:
-        named = distinct.join(roots.withColumnRenamed("node", "id"), "id", "left").select("node", "least", F.coalesce("root", "id").alias("root"))
-    groups = named.groupBy("root").agg(F.min("least").alias("component"))
-    return prints.join(named.join(groups, "root").select("node", "component"), "node").select(F.col("__key").alias(key), "component")
-
-
 def as_hex(fp: str = "fp"):
     return F.lower(F.lpad(F.hex(F.col(fp)), 16, "0"))

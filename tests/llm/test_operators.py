@@ -10,7 +10,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from seedrank.llm import decontaminate, fingerprints, kdsearch, langid, licenses, mixing, queries, secrets, sharding, toxicity, urls
+from seedrank.llm import decontaminate, fingerprints, kdsearch, langid, licenses, mixing, queries, secrets, sharding, similar, toxicity, urls
 
 DOCS = "doc_id long, text string, lang string, source string, score double, `__extra` string"
 
@@ -243,20 +243,49 @@ def test_groups_odd(spark, odd, none):
 # 5
 
 
-def test_ball_pairs_meet_as_stated():
-    """Positions on one variant are found whatever the cell; none beyond the radius."""
-    rng = np.random.default_rng(3)
-    base = rng.integers(0, 1 << 20, 40, dtype=np.uint64)
-    values = np.concatenate([base, base ^ np.uint64(0b10000000000000000011), base ^ np.uint64(0b1111 << 8), base[:5]])
-    found = set()
-    for prefix in range(1 << 6):
-        a, b = fingerprints.ball_pairs(values, prefix, 6, 20, 2)
-        found |= set(zip(a.tolist(), b.tolist(), strict=True))
-    near = lambda i, j: int(values[i] ^ values[j]).bit_count() <= 4
-    assert found and all(i < j and near(i, j) for i, j in found)
-    linked = lambda pairs: fingerprints.union_pairs(np.array([i for i, _ in pairs]), np.array([j for _, j in pairs]), len(values)).tolist()
-    every = [(i, j) for i in range(len(values)) for j in range(i + 1, len(values)) if near(i, j)]
-    assert linked(sorted(found)) == linked(every)
+def brute_links(sets, similarity=0.8):
+    every = [(i, j) for i in range(len(sets)) for j in range(i + 1, len(sets)) if len(np.intersect1d(sets[i], sets[j])) >= similarity * len(np.union1d(sets[i], sets[j])) - 1e-9]
+    return every, fingerprints.union_pairs(np.array([i for i, _ in every], dtype=int), np.array([j for _, j in every], dtype=int), len(sets)).tolist()
+
+
+def test_alike_links_against_brute_force():
+    """Sets around the limit, thick groups and loners: the forest spans just what all pairs span, with no more than a row a set."""
+    rng = np.random.default_rng(6)
+    for _ in range(15):
+        base, sets = rng.integers(0, 1 << 60, 120, dtype=np.uint64), []
+        for _ in range(150):
+            keep = base[rng.random(120) > rng.choice([0.02, 0.1, 0.15, 0.4])]
+            sets.append(np.unique(np.append(keep, rng.integers(0, 1 << 60, rng.integers(0, 30), dtype=np.uint64))) if rng.random() < 0.9 else rng.integers(0, 1 << 60, rng.integers(1, 4), dtype=np.uint64))
+        sets = [np.unique(s) if len(s) else base[:1] for s in sets]
+        found = similar.alike_links(sets, 0.8)
+        every, roots = brute_links(sets)
+        assert set(map(tuple, map(sorted, found))) <= set(every) and len(found) < len(sets)
+        assert fingerprints.union_pairs(np.array([a for a, _ in found], dtype=int), np.array([b for _, b in found], dtype=int), len(sets)).tolist() == roots
+
+
+def test_large_groups_are_cut_into_tiles(spark):
+    """2,000 different near copies in one unit, cut into many blocks: the same groups as by brute force, and the rows written stay near the rows there are."""
+    rng = np.random.default_rng(7)
+    base, rows = [f"w{w}" for w in rng.integers(0, 1 << 40, 150)], []
+    for i in range(2000):
+        copy = list(base)
+        for at in rng.integers(0, 150, rng.integers(1, 16)):
+            copy[at] = f"v{rng.integers(0, 1 << 40)}"
+        rows.append((i, " ".join(copy)))
+    sets = [similar.shingle_set(similar.word_hashes(t.encode()), 5) for _, t in rows]
+    found = similar.alike_links(sets, 0.8)
+    roots = fingerprints.union_pairs(np.array([a for a, _ in found]), np.array([b for _, b in found]), 2000).tolist()
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    for block_grams in (1_000_000, 40_000):
+        assert {r["doc_id"]: r["component"] for r in similar.similar_groups(df, block_grams=block_grams).collect()} == dict(enumerate(roots))
+    members = spark.createDataFrame([(i, 0, len(s)) for i, s in enumerate(sets)], "id long, unit long, n long")
+    tiles = similar.meeting_places(members, 0.8, 40_000)
+    assert members.count() < tiles.count() < 2 * len(sets) * (sum(map(len, sets)) // 40_000 + 2)
+    met = {}
+    for r in tiles.collect():
+        met.setdefault(tuple(r)[:4], []).append((r["id"], r["block"], r["low"]))
+    asked = {(min(a, b), max(a, b)) for (_, _, x, y), at in met.items() for a, k, low in at for b, j, down in at if a != b and not (low and down) and (x == y or k != j)}
+    assert all((i, j) in asked for i in range(0, 2000, 7) for j in range(i + 1, 2000) if min(len(sets[i]), len(sets[j])) >= 0.8 * max(len(sets[i]), len(sets[j])))
 
 
 def test_similar_groups_against_brute_force(spark):
@@ -275,7 +304,7 @@ def test_similar_groups_against_brute_force(spark):
             rows.append((10 * g + k, " ".join(copy)))
     rows += [(900, None), (901, ""), (902, " \n"), (903, "only three words"), (904, "ONLY three  words"), (905, "word " * 50_000), (None, rows[0][1]), (None, "one of its own"), (7, "another of its own")]
     df = spark.createDataFrame(rows, "doc_id long, text string").withColumn("id", F.lit("clash")).withColumn("fps", F.lit(1))
-    got = {(r["doc_id"], r["component"]) for r in fingerprints.similar_groups(df).collect()}
+    got = {(r["doc_id"], r["component"]) for r in similar.similar_groups(df).collect()}
     sets = []
     for _, t in rows:
         w = (t or "").lower().split()
@@ -292,7 +321,7 @@ def test_similar_groups_against_brute_force(spark):
         if k is not None:
             least[root[i]] = min(k, least.get(root[i], k))
     assert got == {(k, least.get(root[i])) for i, (k, _) in enumerate(rows)}
-    assert fingerprints.similar_groups(df).count() == len(rows) and fingerprints.similar_groups(df.limit(0)).count() == 0
+    assert similar.similar_groups(df).count() == len(rows) and similar.similar_groups(df.limit(0)).count() == 0
 
 
 def test_similar_groups_finds_block_edits_of_long_texts(spark):
@@ -307,7 +336,7 @@ def test_similar_groups_finds_block_edits_of_long_texts(spark):
         at = int(rng.integers(0, n - cut))
         copy = base[:at] + other[:cut] + base[at + cut :] if g % 4 < 2 else base + other[:cut]
         rows += [(2 * g, " ".join(base)), (2 * g + 1, " ".join(copy))]
-    got = {r["doc_id"]: r["component"] for r in fingerprints.similar_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    got = {r["doc_id"]: r["component"] for r in similar.similar_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert [g for g in range(120) if got[2 * g + 1] != 2 * g] == []
 
 
@@ -319,7 +348,7 @@ def test_similar_groups_asks_every_pair_of_a_large_cluster(spark):
     for g in range(150):
         own = words(60)
         rows += [(g, " ".join(shared + own)), (1000 + g, " ".join(shared + own[:30] + words(30)))]
-    got = {r["doc_id"]: r["component"] for r in fingerprints.similar_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    got = {r["doc_id"]: r["component"] for r in similar.similar_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert got == {i + g: g for g in range(150) for i in (0, 1000)}
 
 
