@@ -7,18 +7,16 @@ columns of `documents`; the last adds slot and shard.
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from seedrank.llm import sharding
 from seedrank.llm.common import crc_mod, row_key
 from seedrank.llm.decontaminate import without_contaminated
-from seedrank.llm.fingerprints import similar_groups
+from seedrank.llm.similar import similar_groups
 from seedrank.llm.langid import identify_languages
 from seedrank.llm.mixing import mixed_rows
-from seedrank.session import ensure_checkpoint_dir
+from seedrank.session import Scratch
 
 #: A text whose best language has less than this share of its words' posteriors is in no language.
 LEAST_SCORE = 0.4
@@ -58,12 +56,12 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over `documents`; what lies between them is written to the shared checkpoint folder."""
-    folder = f"{ensure_checkpoint_dir(spark)}/corpus-{uuid.uuid4().hex}"
+    """All stages over `documents`; what lies between them is written to the shared checkpoint folder and goes once the next is there."""
+    scratch, before = Scratch(spark, "corpus"), None
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for i, (name, stage) in enumerate(STAGES):
-        docs = stage(spark, docs, sf_dir)
-        if i < len(STAGES) - 1:
-            docs.write.parquet(f"{folder}/{i}-{name}")
-            docs = spark.read.parquet(f"{folder}/{i}-{name}")
-    return docs
+    for _, stage in STAGES[:-1]:
+        docs = scratch.put(stage(spark, docs, sf_dir))
+        if before is not None:
+            scratch.drop(before)
+        before = docs
+    return STAGES[-1][1](spark, docs, sf_dir)
