@@ -436,6 +436,30 @@ def test_secrets_are_not_taken_for_paths_or_examples(spark):
     assert got == {i for i, k in enumerate(keys) if peak(k) >= 3.7}
 
 
+def test_secrets_in_very_long_candidates(spark):
+    """A megabyte without a break, of each kind that a pattern could go deep on; and one with a span every few characters."""
+    rng = random.Random(12)
+    alphabet = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"
+    million = 1_000_000
+    base64 = "".join(rng.choices(alphabet, k=million))
+    texts = ["x " + base64, "/usr/lib3" * (million // 9), "ab-" * (million // 3) + "c1", "_" * million + "1", "x1" * (million // 2), "deadbeefdeadbeef " * 20_000, "token=abcdefghijk1 " * 20_000]
+    df = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string").repartition(len(texts))
+    got = {r["doc_id"]: r for r in secrets.scan_secrets(df).collect()}
+    assert [tuple(s) for s in got[0]["spans"] if s["kind"] == 3] == [(2, 3, million + 2)]
+    assert all(not got[i]["spans"] for i in (1, 2, 3, 4))
+    assert [(s["start"], s["end"]) for s in got[5]["base"]] == [(17 * i, 17 * i + 16) for i in range(20_000)] and got[5]["spans"] == got[5]["base"]
+    assert [(s["start"], s["end"]) for s in got[6]["base"]] == [(19 * i, 19 * i + 18) for i in range(20_000)]
+
+
+def test_secrets_candidates_inside_assignments(spark):
+    key = "Zk3Qw9Lr7Tn2Vx5Bc8Md1Fg"
+    texts = [f"password: {key}", f"token={key}", f"mytoken={key}", f"{key} token: short {key}", " ".join(f"secret = {key}" for _ in range(600)) + f" {key}"]
+    df = spark.createDataFrame(list(enumerate(texts)) * 2, "doc_id long, text string")
+    got = [(r["doc_id"], [s["start"] for s in r["spans"] if s["kind"] == 3]) for r in secrets.scan_secrets(df).collect()]
+    assert sorted(got) == sorted([(0, []), (1, []), (2, [0]), (3, [0, 37]), (4, [len(texts[4]) - len(key)])] * 2)
+    assert secrets.scan_secrets(df.limit(0)).count() == 0
+
+
 # 7
 
 
