@@ -573,6 +573,45 @@ def test_folded_weights_are_the_kernel():
         assert got == pytest.approx(total / math.sqrt(norm))
 
 
+def test_nystroem_features_are_the_kernel_of_landmarks():
+    """Features of landmarks give back their kernel matrix, the kernel is as by its definition, and the folded weights are features times theta."""
+    from itertools import combinations
+
+    marks = ["dunderhead", "nincompoop", "scallywag", "plain", "aeiou", "thunder"]
+
+    def by_definition(a, b):
+        def seen(w):
+            out = {}
+            for at in combinations(range(len(w) + 2), 4):
+                if at[-1] - at[0] < 6:
+                    k = "".join(f"\x02{w}\x03"[i] for i in at)
+                    out[k] = out.get(k, 0) + 0.8 ** (at[-1] - at[0] - 3)
+            return out
+
+        one, two = seen(a), seen(b)
+        norm = lambda w: math.sqrt(sum(0.64 ** (at[-1] - at[0] - 3) for at in combinations(range(len(w) + 2), 4) if at[-1] - at[0] < 6))
+        return sum(v * two.get(k, 0) for k, v in one.items()) / norm(a) / norm(b)
+
+    made = toxicity.Nystroem(marks, 4, 6, 0.8)
+    words = [*marks, "dunderxhead", "plane"]
+    assert np.allclose(made.kernel(words), [[by_definition(w, m) for m in marks] for w in words], atol=1e-3)
+    x = made.features(marks)
+    assert np.allclose(x @ x.T, made.kernel(marks), atol=1e-3)
+    theta = np.random.default_rng(1).normal(size=len(marks))
+    model = toxicity.KernelModel(made.folded(theta), 0.0, np.zeros(5), 4, 6, 0.8)
+    assert np.allclose(toxicity.margins(model, words), made.features(words) @ theta, atol=1e-3)
+
+
+def test_svm_is_the_least_of_its_loss():
+    """No small step from the solution lowers the squared hinge loss with its ridge."""
+    rng = np.random.default_rng(2)
+    x, y = rng.normal(size=(200, 6)), np.where(rng.random(200) < 0.4, 1.0, -1.0)
+    weight, ridge = np.full(200, 1 / 200), np.full(6, 1e-3)
+    loss = lambda t: (weight * np.maximum(0, 1 - y * (x @ t)) ** 2).sum() + (ridge * t * t).sum()
+    theta = toxicity.svm(x, y, weight, ridge, np.zeros(6))
+    assert all(loss(theta) <= loss(theta + 1e-3 * step) + 1e-12 for step in rng.normal(size=(100, 6)))
+
+
 def test_toxicity_odd(spark, odd, none):
     labels = spark.createDataFrame([(1, 1), (4, 0), (None, 1), (7, None)], "doc_id long, toxic int")
     out = toxicity.score_toxicity(odd, labels)
