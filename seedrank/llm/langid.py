@@ -7,8 +7,9 @@ chains spliced of several languages, so that a switch inside a text is cheap
 enough to follow and dear enough not to flicker. Forward-backward gives each
 word's posterior; a text's language is the one with the largest mean posterior.
 
-The fit runs on the driver over a bounded sample (`per_lang` texts a language,
-`chain_words` words of each); scoring covers every word of every text.
+The fit runs on the driver over a bounded sample (`per_lang` texts of each of the `most_langs`
+commonest languages, `chars_each` characters of each cut on the executors, `chain_words` words
+learned from); scoring covers every word of every text.
 
 Defined results. Null, empty or letterless text: `und`, score 0. No labelled
 row to learn from: `und`, score 0 everywhere. Null labels teach nothing. Ties
@@ -225,16 +226,19 @@ def tag_texts(model: ChainModel | None, texts: list[str | None], words_at_once:
         yield from flush()
 
 
-def training_sample(docs: DataFrame, text: str, lang: str, usable: Column, key: str, per_lang: int) -> list[tuple[str, str]]:
-    """About `per_lang` usable texts of each language, at most twice that, picked by a hash of the key."""
+def training_sample(docs: DataFrame, text: str, lang: str, usable: Column, key: str, per_lang: int, most_langs: int, chars_each: int) -> list[tuple[str, str]]:
+    """About `per_lang` usable texts of each of the `most_langs` commonest languages, at most twice that, picked by a hash of the key.
+
+    Of a text at most `chars_each` characters in a row come to the driver, from a place the hash picks.
+    """
     rows = docs.filter(usable & F.col(lang).isNotNull() & F.col(text).isNotNull()).select(F.col(key).alias("k"), F.col(text).alias("t"), F.col(lang).alias("g"))
-    counts = rows.groupBy("g").count().collect()
+    counts = rows.groupBy("g").count().orderBy(F.col("count").desc(), "g").limit(most_langs).collect()
     if not counts:
         return []
-    pick = F.lit(False)
-    for r in counts:
-        pick = pick | ((F.col("g") == r["g"]) & (F.coalesce(hash_share(F.col("k"), 11), F.lit(0.0)) < per_lang / r["count"]))
-    got = rows.filter(pick).select("t", "g").limit(2 * per_lang * len(counts)).collect()
+    share = F.element_at(F.create_map(*[F.lit(x) for r in counts for x in (r["g"], min(1.0, per_lang / r["count"]))]), F.col("g"))
+    got = rows.filter(F.coalesce(hash_share(F.col("k"), 11), F.lit(0.0)) < F.coalesce(share, F.lit(0.0)))
+    start = F.floor(F.coalesce(hash_share(F.col("k"), 13), F.lit(0.0)) * F.greatest(F.length("t") - chars_each + 1, F.lit(1))).cast("int") + 1
+    got = got.select(F.substring("t", start, F.lit(chars_each)).alias("t"), "g").limit(2 * per_lang * len(counts)).collect()
     return [(r["t"], r["g"]) for r in got]
 
 
@@ -286,7 +290,7 @@ def language_spans(docs: DataFrame, model: ChainModel | None, *, key: str = "doc
     return base.mapInArrow(run, schema)
 
 
-def identify_languages(docs: DataFrame, *, per_lang: int = 400, key: str = "doc_id", text: str = "text", lang: str = "lang", usable: Column | None = None, keep: list[Column | str] | None = None) -> DataFrame:
+def identify_languages(docs: DataFrame, *, per_lang: int = 400, most_langs: int = 256, chars_each: int = 20_000, key: str = "doc_id", text: str = "text", lang: str = "lang", usable: Column | None = None, keep: list[Column | str] | None = None) -> DataFrame:
     """Fit on a bounded sample of labelled rows for which `usable` holds, then predict every row."""
-    model = fit_chain(training_sample(docs, text, lang, F.lit(True) if usable is None else usable, key, per_lang))
+    model = fit_chain(training_sample(docs, text, lang, F.lit(True) if usable is None else usable, key, per_lang, most_langs, chars_each))
     return predict_languages(docs, model, text=text, keep=keep)
