@@ -6,7 +6,9 @@ of its suffixes (how often the host's last label, and the path's first segment,
 are blocked among all labelled URLs). Statistics are aggregated over all labelled
 rows. The trees are boosted on the driver, from a table of binned features of at
 most `train_rows` labelled rows; the model becomes one SQL expression, so every
-URL is judged inside the scan by DataFrame functions alone.
+URL is judged inside the scan by DataFrame functions alone. The table is read twice: once
+for the labelled rows, whose features are written down and serve all that is learned, once to judge.
+The rates are broadcast if they are at most `broadcast_rows`, else joined salted, as suffixes are few and common.
 
 Defined results. Null URLs and URLs without "://": empty host and path, no rule,
 judged by the method like any other. Without labelled rows of both kinds every
@@ -22,6 +24,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..session import Scratch
 from .common import ascii_lower, hash_share
 
 FEATURES = ("length", "host_length", "path_length", "depth", "digit_share", "entropy", "params", "labels", "hyphens", "suffix_rate", "segment_rate")
@@ -85,6 +88,16 @@ def rate_table(labelled: DataFrame, by: str) -> DataFrame:
     return labelled.groupBy(by).agg(((F.sum("y") + 1.0) / (F.count("*") + 2.0)).alias(f"f_{by}_rate"), F.count("*").alias("n")).filter("n >= 3").drop("n")
 
 
+def with_rate(rows: DataFrame, rates: DataFrame, by: str, other: float, small: bool, salts: int = 32) -> DataFrame:
+    """rows with f_<by>_rate, `other` where the table has none. A large table is repeated for every salt, so that a common value's rows go to many tasks."""
+    if small:
+        out = rows.join(F.broadcast(rates), by, "left")
+    else:
+        spread = rates.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+        out = rows.withColumn("salt", F.pmod(F.xxhash64("url"), F.lit(salts)).cast("int")).join(spread, [by, "salt"], "left").drop("salt")
+    return out.withColumn(f"f_{by}_rate", F.coalesce(f"f_{by}_rate", F.lit(other)))
+
+
 def boost(cells: list[tuple[tuple[int, ...], float, float]], rounds: int, depth: int, rate: float, l2: float = 1.0) -> tuple[float, list]:
     """Trees over binned features. cells: (bins, rows, blocked rows). A tree is a leaf value or (feature, bin, left, right): left if bin <= the split's."""
     n, pos = sum(c[1] for c in cells), sum(c[2] for c in cells)
@@ -138,7 +151,7 @@ def bin_column(feature: str, cuts: Sequence[float]) -> Column:
     return sum((F.when(F.col(f"f_{feature}") > F.lit(float(c)), 1).otherwise(0) for c in cuts), F.lit(0)).alias(feature)
 
 
-def filter_urls(pages: DataFrame, rules: Sequence[Rule], *, key: str = "page_id", url: str = "url", labels: Column | None = None, train_rows: int = 20_000, bins: int = 16, rounds: int = 20, depth: int = 3, rate: float = 0.3) -> DataFrame:
+def filter_urls(pages: DataFrame, rules: Sequence[Rule], *, key: str = "page_id", url: str = "url", labels: Column | None = None, train_rows: int = 20_000, bins: int = 16, rounds: int = 20, depth: int = 3, rate: float = 0.3, broadcast_rows: int = 200_000) -> DataFrame:
     """key, host, path, rule, verdict, block_score (0 to 1) of every row.
 
     labels: a column of `pages` that is `block` or `allow` where a URL is labelled;
@@ -150,17 +163,20 @@ def filter_urls(pages: DataFrame, rules: Sequence[Rule], *, key: str = "page_id"
     rows = rows.withColumn("rule", longest_rule(F.col("host"), F.col("path"), rules, lambda r: r.text)).withColumn("ruled", longest_rule(F.col("host"), F.col("path"), rules, lambda r: r.verdict))
     rows = lexical(rows, "url")
     known = F.when(F.coalesce("label", "ruled") == "block", 1.0).when(F.coalesce("label", "ruled") == "allow", 0.0)
-    labelled = rows.withColumn("y", known).filter("y is not null")
+    scratch = Scratch(pages.sparkSession, "urls")
+    labelled = scratch.put(rows.withColumn("y", known).filter("y is not null").select("url", "suffix", "segment", "y", *(f"f_{f}" for f in FEATURES if not f.endswith("_rate"))))
     n, blocked = labelled.agg(F.count("*"), F.sum("y")).first()
     margin = F.lit(-1.0)
     for by in ("suffix", "segment"):
-        rows = rows.join(rate_table(labelled, by), by, "left").withColumn(f"f_{by}_rate", F.coalesce(f"f_{by}_rate", F.lit((blocked or 0.0) / n if n else 0.5)))
+        rates = scratch.put(rate_table(labelled, by))
+        how = (rates, by, (blocked or 0.0) / n if n else 0.5, rates.count() <= broadcast_rows)
+        rows, labelled = with_rate(rows, *how), with_rate(labelled, *how)
     if n and 0 < blocked < n:
-        sample = rows.withColumn("y", known).filter(F.col("y").isNotNull() & (F.coalesce(hash_share(F.col("url"), 41), F.lit(0.0)) < train_rows / n))
+        sample = scratch.put(labelled.filter(F.coalesce(hash_share(F.col("url"), 41), F.lit(0.0)) < train_rows / n).limit(2 * train_rows))
         ask = [F.percentile_approx(f"f_{f}", [i / bins for i in range(1, bins)], 1000).alias(f) for f in FEATURES]
         got = sample.agg(*ask).first()
         cuts = [sorted(set(got[f] or [])) for f in FEATURES]
-        cells = sample.limit(2 * train_rows).select(*(bin_column(f, c) for f, c in zip(FEATURES, cuts, strict=True)), "y").groupBy(*FEATURES).agg(F.count("*").alias("n"), F.sum("y").alias("s")).orderBy(*FEATURES).collect()
+        cells = sample.select(*(bin_column(f, c) for f, c in zip(FEATURES, cuts, strict=True)), "y").groupBy(*FEATURES).agg(F.count("*").alias("n"), F.sum("y").alias("s")).orderBy(*FEATURES).collect()
         if cells:
             base, trees = boost([(tuple(r[f] for f in FEATURES), float(r["n"]), float(r["s"])) for r in cells], rounds, depth, rate)
             margin = sum((tree_column(t, cuts) for t in trees), F.lit(float(base)))
