@@ -142,7 +142,7 @@ def test_topk_exact_with_ties_and_bad_vectors(spark):
     rows += [(400 + i, [0.5] * 6) for i in range(130)]  # a common vector
     bad = [(900, None), (920, [0.1, None, 0.2, 0.1, 0.1, 0.1]), (940, [float("nan")] * 6), (960, [float("inf")] * 6), (None, [0.1] * 6)]
     df = spark.createDataFrame([(*r, "x") for r in rows + bad], "vec_id long, embedding array<float>, score string")
-    out = kdsearch.top_inner_products(df, F.col("vec_id") % 20 == 0, shard_rows=90, block_rows=7, leaf=16).collect()
+    out = kdsearch.top_inner_products(df, F.col("vec_id") % 20 == 0, shard_rows=90, leaf=16, page_shards=2, group_queries=7).collect()
     ids = np.array([r[0] for r in rows])
     m = np.floor(64 * np.array([r[1] for r in rows], dtype=np.float32).astype(float)).astype(int)
     want = set()
@@ -155,8 +155,8 @@ def test_topk_exact_with_ties_and_bad_vectors(spark):
 
 def test_topk_large_components_and_empty(spark):
     df = spark.createDataFrame([(0, [1e12, 1.0]), (1, [2e12, 1.0]), (2, [-1e3, 2.0]), (3, [1.0])], "vec_id long, embedding array<double>")
-    with pytest.raises(Exception, match="."):  # scores beyond 64 bits have no place in the result
-        kdsearch.top_inner_products(df, F.col("vec_id") == 0).collect()
+    got = [tuple(r) for r in kdsearch.top_inner_products(df, F.col("vec_id") == 0).collect()]
+    assert got == [(0, 1, 1, (1 << 63) - 1), (0, 2, 2, 64 * 64 * (-(10**15) + 2))]  # scores beyond 64 bits are the largest there is
     small = df.filter("vec_id >= 2")
     assert kdsearch.top_inner_products(small, F.col("vec_id") == 2).count() == 0
     assert kdsearch.top_inner_products(df.limit(0), F.col("vec_id") == 0).count() == 0
@@ -182,13 +182,36 @@ def test_topk_of_a_shard_beyond_exact_floats():
     v = np.concatenate([rng.integers(0, 40, (70_000, 2)), rng.integers(1 << 29, 1 << 30, (50, 2)) * -(1 << 1)])
     for vectors, q in ((v[:70_000], np.array([[3, 5], [7, 1]])), (v[70_000:], np.array([[1 << 30, 1 << 30]]))):
         ids = np.arange(len(vectors))
-        row, got, score = kdsearch.search_shard(ids, vectors, np.arange(len(q)) - 9, q, np.full(len(q), -(1 << 63)), 20, 64)
+        found = kdsearch.search_shard(ids, vectors, np.arange(len(q)) - 9, q, np.full(len(q), -(1 << 63)), 20, 64)
+        row, got, score = found.row, found.id, found.score
         for r in range(len(q)):
             s = vectors @ q[r]
             order = np.lexsort((ids, -s))[:20]
             assert sorted(zip(score[row == r].tolist(), got[row == r].tolist(), strict=True)) == sorted(zip(s[order].tolist(), ids[order].tolist(), strict=True))
 
 
+def test_topk_walks_and_ships_little_on_clustered_vectors(spark):
+    """Vectors in far clusters: a query opens few nodes of a shard, and goes to few of the shards."""
+    rng = np.random.default_rng(8)
+    centres = rng.normal(size=(16, 8)) * 4
+    v = np.floor(64 * (centres[np.arange(4000) % 16] + rng.normal(size=(4000, 8)) * 0.1)).astype(int)
+    ids = np.arange(4000)
+    found = kdsearch.search_shard(ids, v, ids[:50], v[:50], np.full(50, -(1 << 63)), 10, 16)
+    nodes = len(kdsearch.ShardTree(v, 16).begin)
+    assert found.visited < 0.2 * 50 * nodes
+    df = spark.createDataFrame([(int(i), [float(x) / 64 for x in r]) for i, r in zip(ids, v, strict=True)], "vec_id long, embedding array<double>")
+    made = kdsearch.search(df, F.col("vec_id") % 20 == 0, key="vec_id", vector="embedding", k=10, scale=64, shard_rows=100, leaf=16, sample_rows=2000, page_shards=8, group_queries=1000)
+    shards, sent = made.index.count(), made.sent.agg(F.sum("n")).first()[0]
+    assert shards >= 30 and sent < 0.25 * 200 * (shards - 1)
+    got = {tuple(r) for r in kdsearch.top_inner_products(df, F.col("vec_id") % 20 == 0, k=10, shard_rows=100, leaf=16, sample_rows=2000).collect()}
+    want = set()
+    for q in range(0, 4000, 20):
+        s = v @ v[q]
+        order = [j for j in np.lexsort((ids, -s)) if j != q][:10]
+        want |= {(q, r + 1, int(j), int(s[j])) for r, j in enumerate(order)}
+    assert got == want
+
+
 # 4
 
 
