@@ -686,3 +686,42 @@ def test_licenses_of_a_table_under_one_notice(spark):
     for n in (1, 40):
         got = licenses.scan_licenses(docs(spark, [(i, f"file {i}: {notice}", "en", "a") for i in range(n)])).collect()
         assert [r["labels"] for r in got] == ["mit"] * n and all(r["score"] == pytest.approx(1) for r in got)
+
+
+def test_licenses_positions_by_brute_force():
+    """Every start of every template, weighed in full, over damaged and overlapping notices: the index finds the same labels and scores."""
+    rng = random.Random(14)
+    filler = ["software", "license", "the", "copy", "x", "granted", "under", "of"]
+    texts = []
+    for _ in range(150):
+        words = []
+        for t in rng.sample(licenses.TEMPLATES, rng.randint(0, 4)):
+            notice = t[1].split()
+            words += [w if rng.random() > 0.15 else rng.choice(filler) for w in notice[rng.randint(0, 3) :]] + rng.choices(filler, k=rng.randint(0, 5))
+        texts.append([w.encode() for w in words])
+    vocabulary = {w for t in licenses.TEMPLATES for w in t[1].encode().split()}
+    df = {w: rng.randint(0, 150) for w in vocabulary}
+    index = licenses.PositionalIndex(licenses.TEMPLATES, 150, df, 0.7)
+    found = 0
+    for words in texts:
+        want = {}
+        for label, notice, keys in licenses.TEMPLATES:
+            ws = notice.encode().split()
+            weight = [math.log(1 + 150 / max(1, df[w])) for w in ws]
+            for start in range(-len(ws), len(words) + 1):
+                there = sum(x for p, x in enumerate(weight) if 0 <= start + p < len(words) and words[start + p] == ws[p]) / sum(weight)
+                stretch = b" " + b" ".join(words[max(0, start - 2) : max(0, start + len(ws) + 2)]) + b" "
+                if there >= 0.7 and any(b" " + k.encode() + b" " in stretch for k in keys):
+                    want[label] = max(want.get(label, 0.0), there)
+        got = index.match(words)
+        assert got.keys() == want.keys() and all(got[k] == pytest.approx(min(1.0, want[k])) for k in want)
+        found += len(want)
+    assert found > 100
+
+
+def test_licenses_odd(spark, odd, none):
+    assert licenses.scan_licenses(none).count() == 0
+    got = {(r["doc_id"], r["n_words"], r["n_base"], r["labels"], r["score"]) for r in licenses.scan_licenses(odd).collect()}
+    assert {(1, 0, 0, "", 0.0), (2, 0, 0, "", 0.0), (4, 30_000, 0, "", 0.0), (7, 3, 0, "", 0.0)} <= got and licenses.scan_licenses(odd).count() == len(ODD)
+    common = spark.createDataFrame([(i, licenses.TEMPLATES[0][1]) for i in range(50)] + [(99, "nothing of the kind")], "doc_id long, text string")
+    assert {r["labels"] for r in licenses.scan_licenses(common).filter("doc_id < 50").collect()} == {"mit"} and licenses.scan_licenses(common).filter("doc_id = 99 and labels = ''").count() == 1
