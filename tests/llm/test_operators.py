@@ -522,6 +522,27 @@ def test_decontamination_finds_edited_passages(spark):
     assert decontaminate.without_contaminated(docs(spark, rows), bench).count() == len(rows) - len(want) - 1
 
 
+def test_decontamination_of_items_that_share_a_prompt(spark):
+    """2,000 items with one long prompt: shared windows stand once, memory stays bounded, and every item is still told."""
+    import tracemalloc
+
+    rng = random.Random(18)
+    word = lambda: "".join(rng.choice("abcdefghijklmnop") for _ in range(rng.randint(2, 9)))
+    prompt = " ".join(word() for _ in range(60))
+    items = [(i, f"{prompt} {' '.join(word() for _ in range(12))}") for i in range(2000)]
+    index = decontaminate.GramIndex(items, 8, 80, 0.1)
+    assert len(index.windows) < 2000 * 9 and max(map(len, index.items)) == 2000
+    texts = [f"{word()} {prompt} {word()}", " ".join(word() for _ in range(300)), items[5][1], prompt]
+    tracemalloc.start()
+    found = list(decontaminate.scan(index, texts))
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert {(i, item) for i, item, *_ in found} == {(i, item) for i in (0, 2, 3) for item in range(2000)} and peak < 600 << 20
+    assert {i for i, *_ in decontaminate.scan(index, texts, each_item=False)} == {0, 2, 3} and len(list(decontaminate.scan(index, texts, each_item=False))) == 3
+    bench = spark.createDataFrame([(None, items[0][1])], "item_id long, text string")
+    assert [r["item_id"] for r in decontaminate.contaminated_passages(docs(spark, [(1, items[0][1], "en", "a")]), bench).collect()] == [None]
+
+
 def test_qgram_bound_never_loses_a_window():
     rng = random.Random(8)
     text = "".join(rng.choice("abcdefgh ") for _ in range(80))
