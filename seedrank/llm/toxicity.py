@@ -81,12 +81,16 @@ def norms(words: list[str], order: int, span: int, decay: float) -> np.ndarray:
     return np.sqrt(np.maximum(total, 1e-12))
 
 
-def margins(model: KernelModel, words: list[str]) -> np.ndarray:
+def margins(model: KernelModel, words: list[str], at_once: int = 50_000) -> np.ndarray:
     """What each word adds to its sentence's margin, and the bias."""
-    total = np.zeros(len(words))
-    for word, h, w in subsequences(words, model.order, model.span, model.decay):
-        total += w * np.bincount(word, weights=model.weights[h], minlength=len(words))
-    return total / norms(words, model.order, model.span, model.decay) + model.bias
+    out = [np.zeros(0)]
+    for a in range(0, len(words), at_once):
+        some = words[a : a + at_once]
+        total = np.zeros(len(some))
+        for word, h, w in subsequences(some, model.order, model.span, model.decay):
+            total += w * np.bincount(word, weights=model.weights[h], minlength=len(some))
+        out.append(total / norms(some, model.order, model.span, model.decay) + model.bias)
+    return np.concatenate(out)
 
 
 def counted(words: list[str]) -> np.ndarray:
@@ -112,17 +116,18 @@ class Folded:
         to = np.fromiter((folded.setdefault(NOT_LETTERS.sub("", w), len(folded)) for w in raw), dtype=np.int64, count=len(raw))
         closes = np.fromiter((SENTENCE_END.search(w) is not None for w in raw), dtype=bool, count=len(raw))
         raw_ids = np.array(ids, dtype=np.int64)
-        ids_, text_of = to[raw_ids] if ids else raw_ids, np.repeat(np.arange(len(texts)), lens)
+        del ids
+        ids_, text_of = to[raw_ids] if len(raw_ids) else raw_ids, np.repeat(np.arange(len(texts)), lens)
         # A sentence begins with a text, after a closing word, and every `sentence` words.
         new = np.ones(len(ids_), dtype=bool)
-        if ids:
+        if len(ids_):
             new[1:] = (text_of[1:] != text_of[:-1]) | closes[raw_ids[:-1]]
             at = np.arange(len(ids_))
             new |= (at - np.maximum.accumulate(np.where(new, at, 0))) % sentence == 0
         sentence_of = np.cumsum(new) - 1
         # Letters set apart: four or more single letters in a row are a word as well.
         letters = np.fromiter((len(w) for w in folded), dtype=np.int64, count=len(folded))
-        single = np.append(letters[ids_] == 1, False) if ids else np.zeros(1, dtype=bool)
+        single = np.append(letters[ids_] == 1, False) if len(ids_) else np.zeros(1, dtype=bool)
         edge = np.flatnonzero(np.diff(np.concatenate([[False], single]).astype(np.int8)))
         names, more_ids, more_at = list(folded), [], []
         for a, z in zip(edge[::2], edge[1::2], strict=False):
@@ -171,10 +176,10 @@ def add_rows(out: np.ndarray, to: np.ndarray, table: np.ndarray, at: np.ndarray,
     if not len(to):
         return
     begin = np.flatnonzero(np.append(True, to[1:] != to[:-1]))
-    nth = np.arange(len(to)) - np.repeat(begin, np.diff(np.append(begin, len(to))))
-    order = np.argsort(nth, kind="stable")
+    nth = np.arange(len(to), dtype=np.int32) - np.repeat(begin.astype(np.int32), np.diff(np.append(begin, len(to))))
+    order = np.argsort(nth, kind="stable").astype(np.int32)
     for part in np.split(order, np.cumsum(np.bincount(nth))[:-1]):
-        for some in np.array_split(part, 1 + len(part) // 200_000):  # the gathered rows stay within some hundred MB
+        for some in np.array_split(part, 1 + len(part) // 20_000):  # the gathered rows stay within some MB
             out[to[some]] += times * table[at[some]]
 
 
@@ -215,11 +220,16 @@ class Nystroem:
 
 def svm(x: np.ndarray, y: np.ndarray, weight: np.ndarray, ridge: np.ndarray, theta: np.ndarray) -> np.ndarray:
     """Squared hinge loss by Newton's method from `theta` on: a weighted ridge solve on the rows inside the margin."""
-    active = y * (x @ theta) < 1
+    active = y * (x @ theta.astype(x.dtype)) < 1
     for _ in range(30):
-        xs = x[active] * weight[active, None]
-        theta = np.linalg.solve(xs.T @ x[active] + np.diag(ridge), xs.T @ y[active])
-        now = y * (x @ theta) < 1
+        square, pull = np.diag(ridge), np.zeros(len(theta))
+        for a in range(0, len(x), 20_000):
+            on = active[a : a + 20_000]
+            part, w = x[a : a + 20_000][on].astype(float), weight[a : a + 20_000][on]
+            square = square + (part * w[:, None]).T @ part
+            pull += part.T @ (w * y[a : a + 20_000][on])
+        theta = np.linalg.solve(square, pull)
+        now = y * (x @ theta.astype(x.dtype)) < 1
         if (now == active).all():
             break
         active = now
@@ -238,17 +248,23 @@ def fit_sentences(rows: list[tuple[str, int]], *, landmarks: int, order: int, sp
     if not counted(texts.words).any():
         return model
     marks = Nystroem(landmark_words(texts, toxic, landmarks, rng), order, span, decay)
-    # Sentence features: sums of their words' over the root of their number.
+    # Sentence features: sums of their words' over the root of their number, some words at a time.
     spot = np.full(texts.sentences, -1)
     spot[kept] = np.arange(len(kept))
     token = np.flatnonzero(spot[texts.sentence_of] >= 0)
-    token = token[np.argsort(texts.sentence_of[token], kind="stable")]
-    x = np.zeros((len(kept), marks.table.shape[1] + 1))
-    used, again = np.unique(texts.ids[token], return_inverse=True)
-    of_word = marks.features([texts.words[i] for i in used])
-    row = spot[texts.sentence_of[token]]
-    add_rows(x[:, :-1], row, of_word, again)
-    x[:, :-1] /= texts.scale[kept, None]
+    used, word = np.unique(texts.ids[token], return_inverse=True)
+    word, row = word.astype(np.int32), spot[texts.sentence_of[token]].astype(np.int32)
+    del token
+    order = np.lexsort((row, word // 20_000)).astype(np.int32)
+    word, row = word[order], row[order]
+    del order
+    x = np.zeros((len(kept), marks.table.shape[1] + 1), dtype=np.float32)
+    for a in range(0, len(used), 20_000):
+        some = [texts.words[i] for i in used[a : a + 20_000]]
+        at = slice(*np.searchsorted(word // 20_000, [a // 20_000, a // 20_000 + 1]))
+        add_rows(x[:, :-1], row[at], marks.kernel(some) * counted(some)[:, None], word[at] - a)
+    for a in range(0, len(x), 20_000):
+        x[a : a + 20_000, :-1] = x[a : a + 20_000, :-1] @ marks.root / texts.scale[kept[a : a + 20_000], None]
     x[:, -1] = 1
     bag, maybe = texts.text_of[kept], of_toxic[kept]
     y, ridge = np.where(maybe, 1.0, -1.0), 1e-4 * np.append(np.ones(x.shape[1] - 1), 0.01)
@@ -256,7 +272,7 @@ def fit_sentences(rows: list[tuple[str, int]], *, landmarks: int, order: int, sp
     for _ in range(rounds):
         weight = np.where(y > 0, 1 / max(1, (y > 0).sum()), 1 / max(1, (y < 0).sum()))
         theta = svm(x, y, weight, ridge, theta)
-        out = x @ theta
+        out = x @ theta.astype(x.dtype)
         best = np.full(texts.n, -np.inf)
         np.maximum.at(best, bag[maybe], out[maybe])
         now = np.where(maybe & ((out > 0) | (out >= best[bag])), 1.0, -1.0)
