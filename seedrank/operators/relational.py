@@ -23,6 +23,7 @@ from ..plans.methods import init_uniform
 from ..session import ensure_checkpoint_dir
 from ..sources.edges import lattice_links, page_links, simplify, tag_id, tag_key, tag_kind, undirect
 from ..sources.tables import load_table, open_graph, read_edges, write_edges, write_graph, write_ranks
+from . import measures
 from .components import components
 from .measures import bfs_levels
 
@@ -62,9 +63,9 @@ def rounded(c: str, n: int = 6) -> Column:
 # Sources and sinks.
 
 
-@query("SELECT event_type, count(*) AS n, round(sum(value), 4) AS total FROM events WHERE user_id < 50 GROUP BY event_type")
+@query("SELECT event_type, count(*) AS n, round(sum(value), 4) AS total FROM events WHERE value > 10 AND event_type <> 'error' GROUP BY event_type")
 def scan_events(spark, sf_dir):
-    return load_table(spark, sf_dir, "events").filter("user_id < 50").groupBy("event_type").agg(F.count("*").alias("n"), F.round(F.sum("value"), 4).alias("total"))
+    return load_table(spark, sf_dir, "events").filter("value > 10 and event_type <> 'error'").groupBy("event_type").agg(F.count("*").alias("n"), F.round(F.sum("value"), 4).alias("total"))
 
 
 def through(fmt: str) -> Query:
@@ -125,9 +126,9 @@ def filter_urls_rlike(spark, sf_dir):
     return load_table(spark, sf_dir, "pages").filter(F.col("url").rlike("/en/[0-9]+") & F.col("url").like("https://%") & F.col("html").isNotNull()).select("page_id", "url")
 
 
-@query("SELECT a.e AS event_id, b.k AS k FROM (SELECT event_id AS e, CASE WHEN user_id % 3 = 0 THEN NULL ELSE user_id % 3 END AS k FROM events WHERE event_id < 60) a JOIN (SELECT NULL::BIGINT AS k UNION ALL SELECT 1) b ON a.k IS NOT DISTINCT FROM b.k")
+@query("SELECT a.e AS event_id, b.k AS k FROM (SELECT event_id AS e, CASE WHEN user_id % 3 = 0 THEN NULL ELSE user_id % 3 END AS k FROM events) a JOIN (SELECT NULL::BIGINT AS k UNION ALL SELECT 1) b ON a.k IS NOT DISTINCT FROM b.k")
 def null_safe_block_match(spark, sf_dir):
-    a = load_table(spark, sf_dir, "events").filter("event_id < 60").select("event_id", F.when(F.col("user_id") % 3 != 0, F.col("user_id") % 3).alias("ak"))
+    a = load_table(spark, sf_dir, "events").select("event_id", F.when(F.col("user_id") % 3 != 0, F.col("user_id") % 3).alias("ak"))
     b = spark.sql("SELECT CAST(NULL AS BIGINT) AS k UNION ALL SELECT 1L")
     return a.join(F.broadcast(b), F.col("ak").eqNullSafe(F.col("k"))).select("event_id", "k")
 
@@ -191,9 +192,9 @@ def dangling_pages(spark, sf_dir):
     return graph(spark, sf_dir, "weblinks").dangling
 
 
-@query("SELECT delta, count(*) AS n FROM (SELECT event_id, value / 1000 AS x FROM events WHERE event_id < 500) JOIN (SELECT unnest([0.1, 0.01, 0.001])::DOUBLE AS delta) ON x <= delta GROUP BY delta")
+@query("SELECT delta, count(*) AS n FROM (SELECT event_id, value / 1000 AS x FROM events) JOIN (SELECT unnest([0.1, 0.01, 0.001])::DOUBLE AS delta) ON x <= delta GROUP BY delta")
 def delta_theta_reach(spark, sf_dir):
-    x = load_table(spark, sf_dir, "events").filter("event_id < 500").select((F.col("value") / 1000).alias("x"))
+    x = load_table(spark, sf_dir, "events").select((F.col("value") / 1000).alias("x"))
     d = spark.createDataFrame([(0.1,), (0.01,), (0.001,)], "delta double")
     return x.join(F.broadcast(d), F.col("x") <= F.col("delta")).groupBy("delta").agg(F.count("*").alias("n"))  # three rows
 
@@ -220,9 +221,13 @@ def asof_events_by_user(spark, sf_dir):
 
 @query("SELECT a.user_id, count(*) AS pairs FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 DAY GROUP BY a.user_id")
 def interval_join_user(spark, sf_dir):
-    e = load_table(spark, sf_dir, "events").select("user_id", "ts")
-    b = e.withColumnRenamed("ts", "later")
-    return e.join(b, "user_id").filter("later > ts and later <= ts + interval 1 day").groupBy("user_id").agg(F.count("*").alias("pairs"))
+    """By user and day: each row meets its own day's and the next one's, never all of the user's."""
+    e = load_table(spark, sf_dir, "events").select("user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("us"))
+    width = 86_400_000_000
+    day = F.floor(F.col("us") / width)
+    a = e.select("user_id", "us", F.explode(F.array(day, day + 1)).alias("day"))
+    b = e.select("user_id", F.col("us").alias("later"), day.alias("day"))
+    return a.join(b, ["user_id", "day"]).filter((F.col("later") > F.col("us")) & (F.col("later") <= F.col("us") + width)).groupBy("user_id").agg(F.count("*").alias("pairs"))
 
 
 @query(sql.text(LAT, "SELECT pid, round(count(*) / n, 6) AS share FROM v, n GROUP BY pid, n"))
@@ -297,18 +302,19 @@ def grouped(kind: str) -> Query:
 for _kind, _clause in (("rollup", "ROLLUP (sp, dp)"), ("cube", "CUBE (sp, dp)"), ("sets", "GROUPING SETS ((sp), (dp), ())")):
     query(sql.text(LAT, f"SELECT sp AS src_pid, dp AS dst_pid, count(*) AS n FROM {PID} GROUP BY {_clause}"), {"rollup": "cut_rollup_pid", "cube": "cut_cube_pid", "sets": "cut_grouping_sets"}[_kind])(grouped(_kind))
 
-_PIVOT = "SELECT sp AS src_pid, count(*) FILTER (dp = 0) AS p0, count(*) FILTER (dp = 1) AS p1, count(*) FILTER (dp = 2) AS p2 FROM {} GROUP BY sp"
+_PIVOT = "SELECT sp AS src_pid, " + ", ".join(f"count(*) FILTER (dp = {i}) AS p{i}" for i in range(6)) + " FROM {} GROUP BY sp"
+_TARGETS = [f"p{i}" for i in range(6)]
 
 
 @query(sql.text(LAT, _PIVOT.format(PID)))
 def cut_pivot(spark, sf_dir):
-    p = lat(spark, sf_dir).edges.groupBy("src_pid").pivot("dst_pid", [0, 1, 2]).agg(F.count("src"))
-    return p.select("src_pid", *[F.coalesce(str(i), F.lit(0)).alias(f"p{i}") for i in range(3)])
+    p = lat(spark, sf_dir).edges.groupBy("src_pid").pivot("dst_pid", list(range(6))).agg(F.count("src"))
+    return p.select("src_pid", *[F.coalesce(str(i), F.lit(0)).alias(f"p{i}") for i in range(6)])
 
 
-@query(sql.text(LAT, f"SELECT src_pid, unnest(['p0', 'p1', 'p2']) AS target, unnest([p0, p1, p2]) AS n FROM ({_PIVOT.format(PID)})"))
+@query(sql.text(LAT, f"SELECT src_pid, unnest({_TARGETS}) AS target, unnest([{', '.join(_TARGETS)}]) AS n FROM ({_PIVOT.format(PID)})"))
 def cut_unpivot(spark, sf_dir):
-    return cut_pivot(spark, sf_dir).unpivot("src_pid", ["p0", "p1", "p2"], "target", "n")
+    return cut_pivot(spark, sf_dir).unpivot("src_pid", _TARGETS, "target", "n")
 
 
 @query()
@@ -362,22 +368,42 @@ def edges_lattice(spark, sf_dir):
 
 
 @query("SELECT event_id, round(sum(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING), 4) AS running, count(*) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS last3 FROM events")
-def makespan_cumulative(spark, sf_dir):
+def running_totals_by_user(spark, sf_dir):
     w = W.partitionBy("user_id").orderBy("ts", "event_id")
     return load_table(spark, sf_dir, "events").select("event_id", F.round(F.sum("value").over(w.rowsBetween(W.unboundedPreceding, 0)), 4).alias("running"), F.count("*").over(w.rowsBetween(-2, 0)).alias("last3"))
 
 
+#: Events read as a trace: a method's supersteps in order, each with its seconds.
+_TRACE = "SELECT event_type AS method, event_id AS superstep, CASE user_id % 3 WHEN 0 THEN 'local' WHEN 1 THEN 'block' ELSE 'global' END AS phase, value AS wall_s FROM events"
+
+
+def events_as_trace(spark, sf_dir):
+    phase = F.when(F.col("user_id") % 3 == 0, "local").when(F.col("user_id") % 3 == 1, "block").otherwise("global")
+    return load_table(spark, sf_dir, "events").select(F.col("event_type").alias("method"), F.col("event_id").alias("superstep"), phase.alias("phase"), F.col("value").alias("wall_s"))
+
+
+@query(f"SELECT method, superstep, round(sum(wall_s) OVER (PARTITION BY method ORDER BY superstep ROWS UNBOUNDED PRECEDING), 4) AS makespan_s FROM ({_TRACE})")
+def makespan_cumulative(spark, sf_dir):
+    return measures.makespan(events_as_trace(spark, sf_dir)).withColumn("makespan_s", F.round("makespan_s", 4))
+
+
+@query(f"SELECT method, phase, count(*) AS supersteps, round(sum(wall_s), 4) AS seconds, round(avg(wall_s), 6) AS s_per_superstep FROM ({_TRACE}) GROUP BY ROLLUP (method, phase)")
+def seconds_per_phase(spark, sf_dir):
+    t = measures.per_phase(events_as_trace(spark, sf_dir))
+    return t.withColumn("seconds", F.round("seconds", 4)).withColumn("s_per_superstep", F.round("s_per_superstep", 6))
+
+
 @query("SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch(ts)::BIGINT RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW) AS day FROM (SELECT event_id, user_id, date_trunc('second', ts) AS ts FROM events)")
 def range_frame_events(spark, sf_dir):
     e = load_table(spark, sf_dir, "events").select("event_id", "user_id", F.unix_seconds(F.date_trunc("second", F.col("ts").cast("timestamp"))).alias("s"))
     return e.select("event_id", F.count("*").over(W.partitionBy("user_id").orderBy("s").rangeBetween(-86400, 0)).alias("day"))
 
 
-@query(sql.text([*LAT, sql.plain(5)], "SELECT pid, id, place FROM (SELECT pid, id, row_number() OVER (PARTITION BY pid ORDER BY round(pr, 12) DESC, id) AS place FROM ranks JOIN v USING (id)) WHERE place <= 3"))
+@query(sql.text([*LAT, *sql.local(1), sql.plain(5)], "SELECT block, id, place FROM (SELECT block, id, row_number() OVER (PARTITION BY block ORDER BY round(pr, 12) DESC, id) AS place FROM ranks JOIN held USING (id)) WHERE place <= 3"))
 def topk_per_block(spark, sf_dir):
-    r = ranks5(spark, sf_dir).join(lat(spark, sf_dir).vertices.select("id", "pid"), "id")
-    w = W.partitionBy("pid").orderBy(F.round("pr", 12).desc(), "id")
-    return r.select("pid", "id", F.row_number().over(w).cast("long").alias("place")).filter("place <= 3")
+    r = ranks5(spark, sf_dir).join(lat(spark, sf_dir).held(iters=1).select("id", "block"), "id")
+    w = W.partitionBy("block").orderBy(F.round("pr", 12).desc(), "id")
+    return r.withColumn("place", F.row_number().over(w).cast("long")).filter("place <= 3").select("block", "id", "place")
 
 
 # Order, limits, sets.
@@ -564,7 +590,15 @@ def udaf_gini(spark, sf_dir):
     return ranks5(spark, sf_dir).join(lat(spark, sf_dir).vertices.select("id", "pid"), "id").groupBy("pid").agg(F.round(gini("pr"), 6).alias("gini"))
 
 
-@query("SELECT * FROM (VALUES (1::BIGINT, 0.77027::DOUBLE), (2::BIGINT, 1.459459::DOUBLE), (3::BIGINT, 0.77027::DOUBLE)) t(id, pr)")
+_PATH = [
+    "e AS (SELECT * FROM (VALUES (1::BIGINT, 2::BIGINT), (2, 1), (2, 3), (3, 2)) t(src, dst))",
+    "v AS (SELECT DISTINCT src AS id FROM e)",
+    "n AS (SELECT count(*)::DOUBLE AS n FROM v)",
+    "walk AS MATERIALIZED (SELECT src, dst, 1::DOUBLE / count(*) OVER (PARTITION BY src) AS w FROM e UNION ALL SELECT id, id, 0 FROM v)",
+]
+
+
+@query(sql.text([*_PATH, sql.plain(300)], "SELECT id, round(pr * n, 6) AS pr FROM ranks, n"))
 def udtf_power_iterate(spark, sf_dir):
     """A table function over the edge array of one tiny block: the path of three."""
 

@@ -46,6 +46,33 @@ def updates(graph: RankGraph, start: DataFrame, k: int, *, alpha: float = 0.85,
     return state.select("id", "pr")
 
 
+def pushed_updates(graph: RankGraph, k: int, below: float, *, alpha: float = 0.85, every: int = 5) -> tuple[DataFrame, list[int]]:
+    """k updates of plain in which only news is sent, and the number of edges it went over at each update.
+
+    A vertex that has moved by `below` or more since it last spoke sends the difference;
+    each sums up what it has been told. So settled parts of the graph send nothing, and no
+    vertex's told value is ever further off than `below`.
+    """
+    n = max(1, graph.n)
+    state = graph.vertices.select("id", F.lit(1.0 / n).alias("pr"), F.lit(0.0).alias("told"), F.lit(0.0).alias("heard"))
+    sent, watched = [], []
+    for i in range(1, k + 1):
+        speaks = F.lit(True) if i == 1 else F.abs(F.col("pr") - F.col("told")) >= below
+        seen = Observation(f"news-{i}-{time.time_ns()}")
+        news = state.filter(speaks).select("id", (F.col("pr") - F.col("told")).alias("news"))
+        going = news.join(graph.walk, F.col("id") == F.col("src")).filter("src <> dst").observe(seen, F.count("*").alias("n"))
+        heard = going.groupBy("dst").agg(F.sum(F.col("news") * F.col("w")).alias("more"))
+        both = state.join(heard, F.col("id") == F.col("dst"), "left")
+        heard_now = F.col("heard") + F.coalesce("more", F.lit(0.0))
+        state = both.select("id", (F.lit(alpha) * heard_now + F.lit((1 - alpha) / n)).alias("pr"), F.when(speaks, F.col("pr")).otherwise(F.col("told")).alias("told"), heard_now.alias("heard"))
+        watched.append(seen)
+        if i % every == 0 or i == k:
+            state = cut(state)
+            sent += [w.get["n"] for w in watched]
+            watched = []
+    return state.select("id", "pr"), sent
+
+
 @dataclass(frozen=True)
 class Halt:
     """When a run ends: a fixed number of supersteps, or a measure at or under a limit; `cap` bounds all of them."""

@@ -15,7 +15,7 @@ from ..operators.local import find_blocks_frame, local_rank_frame
 from ..operators.partitioning import partition_report
 from . import oracles as sql
 from .graph import RankGraph, graph, once
-from .iterate import Halt, updates
+from .iterate import Halt, pushed_updates, updates
 from .methods import METHODS, SEEDED, TRACE, init_uniform, rank, reference, scores, seed, trace_all, transition
 
 LOCAL = {"iters": 40}
@@ -92,16 +92,20 @@ def score_query(method: str) -> Query:
     return q
 
 
-def all_traces(spark: SparkSession, sf_dir: str, name: str = "lattice", last: int = 30) -> DataFrame:
+#: The curves' last superstep: each method has reached every threshold by then.
+LAST = 62
+
+
+def all_traces(spark: SparkSession, sf_dir: str, name: str = "lattice", last: int = LAST) -> DataFrame:
     """The seven methods' traces on one graph, made once an application."""
     g = graph(spark, sf_dir, name, *DEAL[name])
     rows = once(spark, (sf_dir, name, "traces", last), lambda: trace_all(g, last=last, **LOCAL))
     return spark.createDataFrame([tuple(r.get(c) for c in ("method", "superstep", "phase", "dfc", "l1_step", "linf_step", "wall_s", "msgs")) for r in rows], TRACE)
 
 
-def curve_query(column: str, methods: list[str] | None = None) -> Query:
+def curve_query(column: str, methods: list[str] | None = None, name: str = "lattice") -> Query:
     def q(spark: SparkSession, sf_dir: str) -> DataFrame:
-        t = all_traces(spark, sf_dir)
+        t = all_traces(spark, sf_dir, name)
         t = t.filter(F.col("method").isin(methods)) if methods else t
         return t.filter(f"{column} is not null").select("method", "superstep", F.round(column, 6).alias(column))
 
@@ -224,20 +228,32 @@ def warm_start(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scaled(g, rank(g, "plain", Halt.fixed(4), seed_ranks=earlier).ranks)
 
 
-def frozen(g: RankGraph, k: int, below: float) -> DataFrame:
-    """Plain updates in which a vertex whose last move was under `below` keeps its value and sends no news of it."""
-    state = init_uniform(g).withColumn("still", F.lit(False))
-    own = F.col("src") == F.col("dst")
-    for _ in range(k):
-        sums = state.join(g.walk, state["id"] == g.walk["src"]).groupBy("dst").agg(F.sum(F.col("pr") * F.col("w")).alias("s"), F.max(F.when(own, F.col("pr"))).alias("was"), F.max(F.when(own, F.col("still"))).alias("still"))
-        new = F.when(F.col("still"), F.col("was")).otherwise(F.lit(0.85) * F.col("s") + F.lit(0.15 / g.n))
-        state = sums.select(F.col("dst").alias("id"), new.alias("pr"), (F.col("still") | (F.abs(new - F.col("was")) < below)).alias("still"))
-    return state.select("id", "pr")
+PRUNE_BELOW = 1e-2
 
 
 def pruned(spark: SparkSession, sf_dir: str) -> DataFrame:
     g = graph(spark, sf_dir, "lattice")
-    return measures.dfc(frozen(g, 10, 1e-3 / g.n), updates(g, init_uniform(g), 10)).withColumn("bound", F.lit(1e-3 / 0.15**2)).select((F.col("dfc") <= F.col("bound")).alias("within_bound"))
+    return scaled(g, pushed_updates(g, 10, PRUNE_BELOW / g.n)[0])
+
+
+def pruned_messages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Edges over which news goes at each update, of all there are."""
+    g = graph(spark, sf_dir, "lattice")
+    sent = pushed_updates(g, 10, PRUNE_BELOW / g.n)[1]
+    return spark.createDataFrame([(k + 1, m) for k, m in enumerate(sent)], "update long, messages long")
+
+
+def pruned_sql(select: str) -> str:
+    """Vertices hold what they have been told (s) and what they have told (told); who has moved by `below` tells the difference."""
+    news = f"CASE WHEN r.round = 0 OR abs(r.pr - r.told) >= {PRUNE_BELOW}::DOUBLE / (SELECT n FROM n) THEN r.pr - r.told ELSE 0 END"
+    own = "max(CASE WHEN l.src = l.dst THEN {} END)"
+    got = f"(sum({news} * l.w) + {own.format('r.s')})"
+    steps = (
+        "push(id, pr, told, s, news, round) AS (SELECT id, 1 / (SELECT n FROM n), 0::DOUBLE, 0::DOUBLE, 0::BIGINT, 0 FROM v UNION ALL "
+        f"SELECT l.dst, {sql.A} * {got} + {sql.B} / (SELECT n FROM n), {own.format('r.told + ' + news)}, {got}, "
+        f"count(*) FILTER (l.src <> l.dst AND ({news}) <> 0), max(r.round) + 1 FROM push r JOIN walk l ON r.id = l.src WHERE r.round < 10 GROUP BY l.dst)"
+    )
+    return sql.text([*sql.base("lattice"), steps], select)
 
 
 def overlap(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -290,6 +306,17 @@ def registry() -> dict[str, tuple[Query, str | None]]:
         for name, parts in (("lattice", held), ("hub", [*hub, *sql.local(rounds=60)])):
             r[f"rank_{m}_{name}_p6"] = rank_query(m, name), sql.text([*parts, *sql.seed(m, METHODS), sql.plain(10, "SELECT id, pr FROM seed")], sql.RANKS.format("ranks"))
     r |= curve_registry(held)
+    curve = "SELECT method, superstep::INTEGER AS superstep, round(dfc, 6) AS dfc FROM trace WHERE dfc IS NOT NULL"
+    r["dfc_curve_copurchase"] = curve_query("dfc", name="copurchase"), sql.text(curve_parts([*cop, *sql.local()], LAST), curve)
+    r["workload_hub_curves"] = hub_curves, " UNION ALL ".join(f"SELECT '{s}' AS scheme, * FROM ({sql.text(curve_parts([*sql.base('hub', s, 6), *sql.local(rounds=60)], LAST, ['plain', 'seed_sized']), curve)})" for s in ("mod", "colocate"))
+    three = [(n, sql.text(sql.base(n, s, 6), f"SELECT '{n}' AS graph, count(*) AS raw, count(DISTINCT (src, b.pid)) AS by_source, count(DISTINCT (a.pid, dst)) AS by_target FROM e JOIN v a ON a.id = e.src JOIN v b ON b.id = e.dst WHERE a.pid <> b.pid")) for n, (s, _) in DEAL.items()]
+    r["workload_messages"] = workload_messages, " UNION ALL ".join(f"SELECT * FROM ({q})" for _, q in three)
+    units = []
+    for n, (s, p) in DEAL.items():
+        for unit in ("component", "partition"):
+            parts = [*sql.base(n, s, p), *sql.local(dangling="drop", rounds=60 if n == "hub" else 400, unit=unit), *sql.seed("seed_sized", METHODS), sql.plain(99, name="truth")]
+            units.append("SELECT * FROM (" + sql.text(parts, f"SELECT '{n}' AS graph, '{unit}' AS unit, (SELECT count(DISTINCT block) FROM held) AS blocks, round((SELECT sum(abs(a.pr - b.pr)) FROM seed a JOIN truth b USING (id)), 6) AS seed_dfc") + ")")
+    r["workload_block_unit"] = block_units, " UNION ALL ".join(units)
     for name, scheme in (("lattice", "range"), ("lattice", "mod"), ("lattice", "attr"), ("hub", "colocate")):
         parts = [*sql.base(name, scheme, 6), *sql.local(1, rounds=60 if scheme == "colocate" else 400)]
         r[f"partition_report_{scheme}"] = report_query(name, scheme), sql.text(parts, f"""
@@ -316,18 +343,44 @@ SELECT (40 * ((SELECT max(size) FROM sized) + (SELECT max(m) FROM (SELECT count(
     jump = f"CASE WHEN l.dst % 100 = 0 THEN {sql.B} / (SELECT count(*) FROM v WHERE id % 100 = 0) ELSE 0 END"
     r["personalised_lattice"] = personalised, sql.text([*sql.base("lattice"), sql.iterate("ranks", "SELECT id, 1 / (SELECT n FROM n) AS pr FROM v", "walk", 5, f"{sql.A} * sum(r.pr * l.w) + max({jump})")], sql.RANKS.format("ranks"))
     r["warm_start_lattice"] = warm_start, sql.text([*sql.base("lattice"), sql.plain(7)], sql.RANKS.format("ranks"))
-    r["pruned_lattice"] = pruned, "SELECT true AS within_bound"
+    r["pruned_lattice"] = pruned, pruned_sql("SELECT id, round(pr * (SELECT n FROM n), 6) AS pr FROM push WHERE round = 10")
+    r["pruned_messages"] = pruned_messages, pruned_sql("SELECT round::BIGINT AS update, sum(news)::BIGINT AS messages FROM push WHERE round > 0 GROUP BY round")
     top = "SELECT id FROM {} ORDER BY round(pr, 12) DESC, id LIMIT 100"
     r["topk_overlap"] = overlap, sql.text([*sql.base("hub"), sql.plain(5, name="early"), sql.plain(20, name="late")], f"SELECT count(*) / 100::DOUBLE AS overlap FROM ({top.format('early')}) JOIN ({top.format('late')}) USING (id)")
     r["dfc_full_outer"] = dfc_full_outer, sql.text([*sql.base("copurchase"), sql.plain(3, name="a"), sql.plain(6, name="b")], "SELECT round(sum(abs(coalesce(x.pr, 0) - coalesce(y.pr, 0))), 6) AS dfc FROM (SELECT * FROM a WHERE id % 3 > 0) x FULL JOIN (SELECT * FROM b WHERE id % 5 > 0) y USING (id)")
     return r
 
 
-def curve_registry(held: list[str], last: int = 30) -> dict[str, tuple[Query, str | None]]:
-    """Curves of all seven methods in one text: every vector's recursion keeps its rounds."""
+def hub_curves(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = []
+    for scheme in ("mod", "colocate"):
+        g = graph(spark, sf_dir, "hub", scheme, 6)
+        rows = trace_all(g, ["plain", "seed_sized"], LAST, **LOCAL)
+        out.append(spark.createDataFrame([(scheme, r["method"], r["superstep"], r["dfc"]) for r in rows], "scheme string, method string, superstep int, dfc double"))
+    return out[0].union(out[1]).withColumn("dfc", F.round("dfc", 6))
+
+
+def workload_messages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = [measures.messages(graph(spark, sf_dir, n, *how).edges).select(F.lit(n).alias("graph"), "raw", "by_source", "by_target") for n, how in DEAL.items()]
+    return out[0].union(out[1]).union(out[2])
+
+
+def block_units(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = []
+    for name, deal in DEAL.items():
+        g = graph(spark, sf_dir, name, *deal)
+        for unit in ("component", "partition"):
+            how = {"unit": unit, "dangling": "drop", **LOCAL}
+            rows.append((name, unit, g.n_blocks(**how), measures.dfc(seed(g, "seed_sized", **how), reference(g)).first()[0]))
+    return spark.createDataFrame(rows, "graph string, unit string, blocks long, seed_dfc double").withColumn("seed_dfc", F.round("seed_dfc", 6))
+
+
+def curve_parts(held: list[str], last: int, methods: list[str] | None = None) -> list[str]:
+    """Curves of the methods in one text, as CTE trace(method, superstep, dfc, l1, linf): every vector's recursion keeps its rounds."""
     parts = [*held, sql.plain(99, name="truth")]
     curves = []
-    for m, spec in METHODS.items():
+    for m in methods or METHODS:
+        spec = METHODS[m]
         at = spec.seed_superstep
         begin = "SELECT id, 1 / (SELECT n FROM n) AS pr FROM v"
         if m != "plain":
@@ -345,6 +398,11 @@ def curve_registry(held: list[str], last: int = 30) -> dict[str, tuple[Query, st
         parts.append(sql.plain(last - at, begin, name=f"g_{m}"))
         curves.append(f"SELECT '{m}', round + {at}, sum(abs(pr - t)), sum(abs(pr - was)), max(abs(pr - was)) FROM (SELECT r.*, t.pr AS t, lag(r.pr) OVER (PARTITION BY id ORDER BY round) AS was FROM g_{m}_r r JOIN truth t USING (id)) GROUP BY round")
     parts.append("trace(method, superstep, dfc, l1, linf) AS MATERIALIZED (" + " UNION ALL ".join(curves) + ")")
+    return parts
+
+
+def curve_registry(held: list[str], last: int = LAST) -> dict[str, tuple[Query, str | None]]:
+    parts = curve_parts(held, last)
     deltas = "(SELECT unnest([0.1, 0.01, 0.001, 0.0001])::DOUBLE AS delta)"
     reach = f"SELECT method, delta, min(superstep) FILTER (dfc <= delta)::INTEGER AS superstep FROM trace, {deltas} GROUP BY ALL"
 

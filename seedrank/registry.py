@@ -24,7 +24,7 @@ def _meta_report(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 #: Workloads without SQL of their own that take seconds; experiments.py runs all of them.
-_WORKLOADS = {"workload_messages": workloads.w10_messages, "workload_block_unit": workloads.w12_block_unit, "workload_hub_curves": lambda spark, sf_dir: workloads.w5_hub(spark, sf_dir, 30), "workload_phases": workloads.w9_phases, "meta_report_lattice": _meta_report}
+_WORKLOADS = {"workload_phases": workloads.w9_phases, "meta_report_lattice": _meta_report}
 
 
 def _all() -> dict:

@@ -19,7 +19,16 @@ def duck(sf):
 
 
 def key(row):
-    return tuple("" if x is None else f"{x:.5f}" if isinstance(x, float) else str(x) for x in row)
+    return tuple("" if x is None else float(x) if isinstance(x, float) else str(x) for x in row)
+
+
+def order(row):
+    return repr([x for x in row if not isinstance(x, float)]), [x for x in row if isinstance(x, float)]
+
+
+def alike(a, b):
+    """Equal, but for a step of the sixth place in numbers that are rounded there."""
+    return all(abs(x - y) <= 1.001e-6 * max(1.0, abs(x)) if isinstance(x, float) and isinstance(y, float) else x == y for x, y in zip(a, b, strict=True))
 
 
 @pytest.mark.parametrize("name", sorted(QUERIES))
@@ -31,11 +40,10 @@ def test_query(spark, sf, duck, name):
     cur = duck.execute(SQL[name])
     names = [d[0] for d in cur.description]
     assert sorted(names) == cols
-    want = sorted(key([r[names.index(c)] for c in cols]) for r in cur.fetchall())
-    got = sorted(key([r[c] for c in cols]) for r in rows)
+    want = sorted((key([r[names.index(c)] for c in cols]) for r in cur.fetchall()), key=order)
+    got = sorted((key([r[c] for c in cols]) for r in rows), key=order)
     assert len(got) == len(want)
-    near = sum(a != b for a, b in zip(got, want, strict=True))
-    assert near <= len(want) // 500  # of rounding at the sixth place, when printed to five
+    assert all(alike(a, b) for a, b in zip(got, want, strict=True))
 
 
 def test_flagship_and_sketches(spark, sf):
