@@ -21,7 +21,7 @@ def local_rank(vertices: DataFrame, edges: DataFrame, *, alpha: float = 0.85, ep
     """id, pid, block (smallest id of the subgraph), size, lp, lp_iters, lp_l1.
 
     A partition's local edges must fit a Python worker; `local_rank_frame` does the same by
-    joins where they do not.
+    joins where they do not. `RankGraph.held` chooses by the largest partition's rows.
     """
 
     def run(t: pa.Table) -> pa.Table:
@@ -32,28 +32,55 @@ def local_rank(vertices: DataFrame, edges: DataFrame, *, alpha: float = 0.85, ep
     return local_rows(vertices, edges).groupBy("pid").applyInArrow(run, "id long, pid int, block long, size long, lp double, lp_iters int, lp_l1 double")
 
 
-def find_blocks_frame(vertices: DataFrame, edges: DataFrame) -> DataFrame:
+def largest_partition(vertices: DataFrame, edges: DataFrame) -> int:
+    """Rows that the largest partition's local phase would hold in one task."""
+    return local_rows(vertices, edges).groupBy("pid").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
+
+
+def find_blocks_frame(vertices: DataFrame, edges: DataFrame, unit: str = "component") -> DataFrame:
     """id, pid, block by distributed components, for partitions too large for one task."""
+    if unit == "partition":
+        return vertices.join(vertices.groupBy("pid").agg(F.min("id").alias("block")), "pid").select("id", "pid", "block")
     roots = components(edges.filter("src_pid = dst_pid").select(F.col("src").alias("a"), F.col("dst").alias("b")))
     return vertices.join(roots, vertices["id"] == roots["node"], "left").select("id", "pid", F.coalesce("root", "id").alias("block"))
 
 
-def local_rank_frame(vertices: DataFrame, edges: DataFrame, *, alpha: float = 0.85, iters: int = 40, dangling: str = "spread", every: int = 10) -> DataFrame:
-    """The same values as `local_rank` with fixed `iters`, by a join and an aggregation a sweep (undirected graphs)."""
-    blocks = cut(find_blocks_frame(vertices, edges))
+def local_rank_frame(vertices: DataFrame, edges: DataFrame, *, alpha: float = 0.85, eps: float = 1e-4, iters: int | None = None, dangling: str = "spread", unit: str = "component", every: int = 5, most: int = 1000) -> DataFrame:
+    """The same as `local_rank`, by joins and aggregations a sweep: no task holds a partition or a block.
+
+    With `iters` every block takes that many sweeps, else each stops by itself once its own
+    L1 move is at most eps. What a block loses and how far it moves are sums by block.
+    """
+    blocks = cut(find_blocks_frame(vertices, edges, unit))
     sizes = blocks.groupBy("block").agg(F.count("*").alias("size"))
     inside = edges.filter("src_pid = dst_pid").select("src", "dst")
     degree = inside.groupBy("src").agg(F.count("*").alias("deg"))
-    held = cut(blocks.join(sizes, "block").join(degree, F.col("id") == F.col("src"), "left").select("id", "pid", "block", "size", F.coalesce("deg", F.lit(0)).alias("deg"), (1.0 / F.col("size")).alias("lp")))
+    held = blocks.join(sizes, "block").join(degree, F.col("id") == F.col("src"), "left").select("id", "pid", "block", "size", F.coalesce("deg", F.lit(0)).alias("deg"), (1.0 / F.col("size")).alias("lp"))
+    held = cut(held.withColumn("live", F.lit(True)).withColumn("lp_iters", F.lit(0)).withColumn("lp_l1", F.lit(float("inf"))))
     walk = inside.join(degree, "src").select("src", "dst", (1.0 / F.col("deg")).alias("w")).union(held.select(F.col("id").alias("src"), F.col("id").alias("dst"), F.lit(0.0).alias("w")))
     walk = cut(walk.repartition("src"))
-    state = held
-    keep = ["pid", "block", "size", "deg"]
+    state, keep = held, ["pid", "block", "size", "deg", "lp", "live", "lp_iters", "lp_l1"]
     own = F.col("src") == F.col("dst")
-    for k in range(1, iters + 1):
-        sums = state.join(walk, state["id"] == walk["src"]).groupBy("dst").agg(F.sum(F.col("lp") * F.col("w")).alias("s"), F.max(F.when(own, F.col("lp"))).alias("before"), *[F.max(F.when(own, F.col(c))).alias(c) for c in keep])
-        lone = F.when((F.col("deg") == 0) & F.lit(dangling == "spread"), F.col("before")).otherwise(0.0)
-        state = sums.select(F.col("dst").alias("id"), *keep, (F.lit(alpha) * (F.col("s") + lone) + F.lit(1 - alpha) / F.col("size")).alias("lp"))
-        if k % every == 0:
+    loses = dangling == "spread" and not held.filter("deg = 0").isEmpty()
+    for k in range(1, (most if iters is None else iters) + 1):
+        sums = state.join(walk, state["id"] == walk["src"]).groupBy("dst").agg(F.sum(F.col("lp") * F.col("w")).alias("s"), *[F.max(F.when(own, F.col(c))).alias(c) for c in keep])
+        if loses:
+            lost = state.filter("deg = 0").groupBy("block").agg(F.sum("lp").alias("lost"))
+            sums = sums.join(lost, "block", "left").withColumn("s", F.col("s") + F.coalesce("lost", F.lit(0.0)) / F.col("size")).drop("lost")
+        new = sums.select(F.col("dst").alias("id"), *keep, (F.lit(alpha) * F.col("s") + F.lit(1 - alpha) / F.col("size")).alias("value"))
+        if iters is None:
+            new = cut(new)
+        moved = new.groupBy("block").agg(F.sum(F.abs(F.col("value") - F.col("lp"))).alias("move"))
+        new = new.join(moved, "block") if iters is None or k == iters else new.withColumn("move", F.lit(None).cast("double"))
+        state = new.select(
+            "id", "pid", "block", "size", "deg",
+            F.when(F.col("live"), F.col("value")).otherwise(F.col("lp")).alias("lp"),
+            (F.col("live") & (F.lit(iters is not None) | F.coalesce(F.col("move") > eps, F.lit(True)))).alias("live"),
+            (F.col("lp_iters") + F.col("live").cast("int")).alias("lp_iters"),
+            F.when(F.col("live") & F.col("move").isNotNull(), F.col("move")).otherwise(F.col("lp_l1")).alias("lp_l1"),
+        )
+        if iters is None or k % every == 0:
             state = cut(state)
-    return state.select("id", "pid", "block", "size", "lp")
+        if iters is None and state.filter("live").isEmpty():
+            break
+    return state.select("id", F.col("pid").cast("int").alias("pid"), "block", F.col("size").cast("long").alias("size"), "lp", F.col("lp_iters").cast("int").alias("lp_iters"), "lp_l1")

@@ -247,14 +247,10 @@ def triangles_copurchase(spark, sf_dir):
 
 @query(sql.text([*sql.base("hub"), sql.plain(5)], sql.RANKS.format("ranks")))
 def rank_step_salted_hub(spark, sf_dir):
-    """A superstep in which sources of high degree are spread over eight salts, and their rank is sent to each."""
-    g, salts, hot = graph(spark, sf_dir, "hub"), 8, 50
-    start = updates(g, init_uniform(g), 4)
-    degree = g.edges.groupBy("src").agg(F.count("*").alias("deg"))
-    walk = g.walk.join(degree, "src").withColumn("salt", F.when(F.col("deg") > hot, F.pmod(F.xxhash64("dst"), F.lit(salts))).otherwise(0))
-    sent = start.join(degree.withColumnRenamed("src", "id"), "id").withColumn("salt", F.explode(F.when(F.col("deg") > hot, F.sequence(F.lit(0), F.lit(salts - 1))).otherwise(F.array(F.lit(0)))))
-    sums = sent.select("id", "pr", "salt").join(walk, (F.col("id") == F.col("src")) & (sent["salt"] == walk["salt"])).groupBy("dst").agg(F.sum(F.col("pr") * F.col("w")).alias("s"))
-    return sums.select(F.col("dst").alias("id"), F.round((0.85 * F.col("s") + F.lit(0.15 / g.n)) * g.n, 6).alias("pr"))
+    """Supersteps in which the edges of every source of more than 50 are dealt out over several places."""
+    g = graph(spark, sf_dir, "hub")
+    salted = RankGraph(spark, g.vertices, g.edges, hot_degree=50)
+    return updates(salted, init_uniform(salted), 5).select("id", F.round(F.col("pr") * g.n, 6).alias("pr"))
 
 
 # Aggregation.

@@ -9,7 +9,8 @@ from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators.local import local_rank
+from ..operators.local import largest_partition, local_rank, local_rank_frame
+from ..operators.multilevel import multilevel
 from ..operators.partitioning import label_propagation, scheme_column
 from ..session import cut, shuffle_width
 from ..sources.edges import RECIPES, simplify, undirect
@@ -26,6 +27,11 @@ def once(spark: SparkSession, key: tuple, make):
     return _BUILT[full]
 
 
+def place_key(source, salt):
+    """Where a source's edges of a salt are laid: at its own id for salt 0."""
+    return F.when(salt == 0, source).otherwise(F.xxhash64(source, salt))
+
+
 @dataclass(eq=False)
 class RankGraph:
     """vertices: id, pid (and what the recipe gives). edges: src, dst, src_pid, dst_pid; both directions unless directed."""
@@ -36,11 +42,25 @@ class RankGraph:
     directed: bool = False
     p: int = 1
     name: str = ""
+    #: Bytes a task may hold of a partition's local rows; the local phase goes by joins where the largest needs more.
+    local_bytes: int = 256 << 20
+    #: Edges of one source that a partition may hold; the edges of a source of more are dealt out over several.
+    hot_degree: int = 1_000_000
 
     @cached_property
     def n(self) -> int:
         return self.vertices.count()
 
+    @cached_property
+    def degree(self) -> DataFrame:
+        return self.edges.groupBy("src").agg(F.count("*").alias("deg"))
+
+    @cached_property
+    def hot(self) -> DataFrame | None:
+        """id, salts of the sources with over `hot_degree` edges, or None if there are none."""
+        found = cut(self.degree.filter(F.col("deg") > self.hot_degree).select(F.col("src").alias("id"), F.ceil(F.col("deg") / F.lit(self.hot_degree)).cast("int").alias("salts")))
+        return None if found.isEmpty() else found
+
     @cached_property
     def walk(self) -> DataFrame:
         """src, dst, w = 1 / out-degree, and for each vertex an anchor v, v with w 0.
@@ -52,12 +72,26 @@ class RankGraph:
         above a checkpoint; `use_bucketed` puts a bucketed table in its place
         where that storage is too small.
         """
-        degree = self.edges.groupBy("src").agg(F.count("*").alias("deg"))
-        real = self.edges.select("src", "dst").join(degree, "src").select("src", "dst", (F.lit(1.0) / F.col("deg")).alias("w"))
+        real = self.edges.select("src", "dst").join(self.degree, "src").select("src", "dst", (F.lit(1.0) / F.col("deg")).alias("w"))
         anchors = self.vertices.select(F.col("id").alias("src"), F.col("id").alias("dst"), F.lit(0.0).alias("w"))
-        laid = cut(real.union(anchors)).repartition(shuffle_width(self.spark), "src").sortWithinPartitions("src")
+        every, by = real.union(anchors), "src"
+        if self.hot is not None:
+            # A hot source's edges go to `salts` places by target; its anchor and all other sources keep their own.
+            salted = every.join(self.hot.withColumnRenamed("id", "src"), "src", "left")
+            salt = F.when(F.col("salts").isNull() | (F.col("src") == F.col("dst")), F.lit(0)).otherwise(F.pmod(F.xxhash64("dst"), F.col("salts")).cast("int"))
+            every, by = salted.withColumn("at", place_key(F.col("src"), salt)).select("src", "dst", "w", "at"), "at"
+        laid = cut(every).repartition(shuffle_width(self.spark), by).sortWithinPartitions(by)
         return laid.persist(StorageLevel.MEMORY_AND_DISK)
 
+    def meet(self, state: DataFrame) -> DataFrame:
+        """Rank rows (id, ...) joined to the edges that leave them; a hot source's row goes to each place of its edges."""
+        if self.hot is None or "at" not in self.walk.columns:
+            return state.join(self.walk, state["id"] == self.walk["src"])
+        sent = state.join(self.hot, "id", "left").withColumn("salt", F.explode(F.sequence(F.lit(0), F.coalesce("salts", F.lit(1)) - 1)))
+        sent = sent.withColumn("key", place_key(F.col("id"), F.col("salt"))).drop("salts", "salt")
+        # Two places could share a key by chance: the source decides.
+        return sent.join(self.walk, (F.col("key") == F.col("at")) & (F.col("id").bitwiseXOR(F.col("src")) == 0)).drop("key", "at")
+
     def use_bucketed(self, table: str, buckets: int | None = None) -> RankGraph:
         """From now on supersteps read the edges from a table bucketed and sorted by src."""
         write_bucketed(self.walk, table, buckets or shuffle_width(self.spark))
@@ -74,7 +108,8 @@ class RankGraph:
         memo = self.__dict__.setdefault("_held", {})
         key = (eps, iters, dangling, unit)
         if key not in memo:
-            memo[key] = cut(local_rank(self.vertices, self.edges, eps=eps, iters=iters, dangling=dangling, unit=unit))
+            fits = 16 * largest_partition(self.vertices, self.edges) <= self.local_bytes
+            memo[key] = cut((local_rank if fits else local_rank_frame)(self.vertices, self.edges, eps=eps, iters=iters, dangling=dangling, unit=unit))
         return memo[key]
 
     def n_blocks(self, **how) -> int:
@@ -106,6 +141,8 @@ def graph(spark: SparkSession, sf_dir: str, name: str, scheme: str = "mod", p: i
         vertices, edges = once(spark, (sf_dir, name), raw)
         if scheme == "labelprop":
             placed = label_propagation(vertices, edges, p)
+        elif scheme == "multilevel":
+            placed = multilevel(vertices, edges, p)
         else:
             placed = cut(vertices.withColumn("pid", scheme_column(scheme, p)))
         return dealt(spark, placed, edges, RECIPES[name][1], p, name)

@@ -18,12 +18,12 @@ from ..session import cut
 from .graph import RankGraph
 
 
-def superstep(walk: DataFrame, state: DataFrame, moving: Sequence[str], n: int, *, alpha: float = 0.85, carried: Sequence[str] = (), jump: str | None = None, lost: dict[str, float] | None = None) -> DataFrame:
+def superstep(graph: RankGraph, state: DataFrame, moving: Sequence[str], *, alpha: float = 0.85, carried: Sequence[str] = (), jump: str | None = None, lost: dict[str, float] | None = None) -> DataFrame:
     """One update of the vectors in `moving`; `carried` columns stay with their vertex. before_<vector> is the value it had."""
-    n, own = max(1, n), F.col("src") == F.col("dst")
+    n, own = max(1, graph.n), F.col("src") == F.col("dst")
     sums = [F.sum(F.col(m) * F.col("w")).alias(m) for m in moving]
     kept = [F.max(F.when(own, F.col(m))).alias(f"before_{m}") for m in moving] + [F.max(F.when(own, F.col(c))).alias(c) for c in carried]
-    new = state.join(walk, state["id"] == walk["src"]).groupBy("dst").agg(*sums, *kept)
+    new = graph.meet(state).groupBy("dst").agg(*sums, *kept)
     base = F.lit((1 - alpha) / n) if jump is None else F.lit(1 - alpha) * F.col(jump)
     spread = lambda m: F.lit((lost or {}).get(m, 0.0) / n)
     return new.select(F.col("dst").alias("id"), *[(F.lit(alpha) * (F.col(m) + spread(m)) + base).alias(m) for m in moving], *[f"before_{m}" for m in moving], *carried)
@@ -40,7 +40,7 @@ def updates(graph: RankGraph, start: DataFrame, k: int, *, alpha: float = 0.85,
         lost = {}
         if lose:
             lost = {"pr": state.join(graph.dangling, "id", "left_semi").agg(F.sum("pr")).first()[0] or 0.0}
-        state = superstep(graph.walk, state, ["pr"], graph.n, alpha=alpha, carried=carried, jump="jump" if carried else None, lost=lost).drop("before_pr")
+        state = superstep(graph, state, ["pr"], alpha=alpha, carried=carried, jump="jump" if carried else None, lost=lost).drop("before_pr")
         if lose or (i % every == 0 and i < k):
             state = cut(state)
     return state.select("id", "pr")
@@ -54,22 +54,21 @@ def pushed_updates(graph: RankGraph, k: int, below: float, *, alpha: float = 0.8
     vertex's told value is ever further off than `below`.
     """
     n = max(1, graph.n)
-    state = graph.vertices.select("id", F.lit(1.0 / n).alias("pr"), F.lit(0.0).alias("told"), F.lit(0.0).alias("heard"))
-    sent, watched = [], []
+    state = graph.vertices.join(graph.degree, F.col("id") == F.col("src"), "left").select("id", F.coalesce("deg", F.lit(0)).alias("deg"), F.lit(1.0 / n).alias("pr"), F.lit(0.0).alias("told"), F.lit(0.0).alias("heard"))
+    sent, counted = [], []
     for i in range(1, k + 1):
         speaks = F.lit(True) if i == 1 else F.abs(F.col("pr") - F.col("told")) >= below
-        seen = Observation(f"news-{i}-{time.time_ns()}")
         news = state.filter(speaks).select("id", (F.col("pr") - F.col("told")).alias("news"))
-        going = news.join(graph.walk, F.col("id") == F.col("src")).filter("src <> dst").observe(seen, F.count("*").alias("n"))
-        heard = going.groupBy("dst").agg(F.sum(F.col("news") * F.col("w")).alias("more"))
+        heard = graph.meet(news).filter("src <> dst").groupBy("dst").agg(F.sum(F.col("news") * F.col("w")).alias("more"))
         both = state.join(heard, F.col("id") == F.col("dst"), "left")
         heard_now = F.col("heard") + F.coalesce("more", F.lit(0.0))
-        state = both.select("id", (F.lit(alpha) * heard_now + F.lit((1 - alpha) / n)).alias("pr"), F.when(speaks, F.col("pr")).otherwise(F.col("told")).alias("told"), heard_now.alias("heard"))
-        watched.append(seen)
+        said = F.when(speaks, F.col("deg")).otherwise(0).alias(f"sent_{i}")
+        state = both.select("id", "deg", (F.lit(alpha) * heard_now + F.lit((1 - alpha) / n)).alias("pr"), F.when(speaks, F.col("pr")).otherwise(F.col("told")).alias("told"), heard_now.alias("heard"), *counted, said)
+        counted.append(f"sent_{i}")
         if i % every == 0 or i == k:
             state = cut(state)
-            sent += [w.get["n"] for w in watched]
-            watched = []
+            sent += [x or 0 for x in state.agg(*[F.sum(c) for c in counted]).first()]
+            state, counted = state.drop(*counted), []
     return state.select("id", "pr"), sent
 
 
@@ -111,7 +110,7 @@ def traced(graph: RankGraph, state: DataFrame, moving: Sequence[str], first: int
     while s <= last and not stop():
         began, watched = time.time(), []
         for k in range(s, min(last, s + every - 1) + 1):
-            state = superstep(graph.walk, state, moving, graph.n, alpha=alpha, carried=["ref"])
+            state = superstep(graph, state, moving, alpha=alpha, carried=["ref"])
             ask = []
             for m in moving:
                 move = F.abs(F.col(m) - F.col(f"before_{m}"))

@@ -145,6 +145,13 @@ def local_frame(spark: SparkSession, sf_dir: str) -> DataFrame:
     return local_rank_frame(g.vertices, g.edges, iters=40).select("id", "block", F.round(F.col("lp") * F.col("size"), 6).alias("lp"))
 
 
+def seeded_by_frames(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """seed_sized where no partition may be held by a task, so that the local phase goes by joins."""
+    g = graph(spark, sf_dir, "lattice", *DEAL["lattice"])
+    narrow = RankGraph(spark, g.vertices, g.edges, p=g.p, local_bytes=0)
+    return scaled(narrow, updates(narrow, seed(narrow, "seed_sized", **LOCAL), 10))
+
+
 def blocks_frame(spark: SparkSession, sf_dir: str) -> DataFrame:
     g = graph(spark, sf_dir, "hub", *DEAL["hub"])
     return find_blocks_frame(g.vertices, g.edges)
@@ -305,6 +312,7 @@ def registry() -> dict[str, tuple[Query, str | None]]:
         r[f"seed_vector_{m}"] = seed_query(m), sql.text([*held, *sql.seed(m, METHODS)], sql.RANKS.format("seed"))
         for name, parts in (("lattice", held), ("hub", [*hub, *sql.local(rounds=60)])):
             r[f"rank_{m}_{name}_p6"] = rank_query(m, name), sql.text([*parts, *sql.seed(m, METHODS), sql.plain(10, "SELECT id, pr FROM seed")], sql.RANKS.format("ranks"))
+    r["rank_seed_sized_lattice_by_frames"] = seeded_by_frames, r["rank_seed_sized_lattice_p6"][1]
     r |= curve_registry(held)
     curve = "SELECT method, superstep::INTEGER AS superstep, round(dfc, 6) AS dfc FROM trace WHERE dfc IS NOT NULL"
     r["dfc_curve_copurchase"] = curve_query("dfc", name="copurchase"), sql.text(curve_parts([*cop, *sql.local()], LAST), curve)
@@ -324,6 +332,7 @@ SELECT '{scheme}' AS scheme, 6 AS p, round((SELECT avg((a.pid <> b.pid)::INTEGER
   round((SELECT max(c) / (sum(c) / 6.0::DOUBLE) FROM (SELECT count(*)::DOUBLE AS c FROM v GROUP BY pid)), 6) AS balance,
   count(*) AS blocks, count(*) FILTER (c = 1) AS singletons, max(c) AS max_block FROM (SELECT count(*) AS c FROM blocks GROUP BY block)""")
     r["partition_report_labelprop"] = report_query("copurchase", "labelprop"), None
+    r["partition_report_multilevel"] = report_query("copurchase", "multilevel"), None
     for name in ("lattice", "copurchase", "hub", "weblinks"):
         half = "" if name == "weblinks" else " / 2"
         tri = "NULL::BIGINT" if name == "weblinks" else "(SELECT count(*) FROM e a JOIN e b ON a.dst = b.src AND a.src < a.dst AND b.src < b.dst JOIN e c ON c.src = a.src AND c.dst = b.dst)"

@@ -5,9 +5,9 @@ import pytest
 from pyspark.sql import functions as F
 
 from seedrank.operators import kernels, measures
-from seedrank.operators.local import find_blocks_frame, local_rank_frame
-from seedrank.plans.graph import from_edges, graph
-from seedrank.plans.iterate import Halt, updates
+from seedrank.operators.local import find_blocks_frame, local_rank, local_rank_frame
+from seedrank.plans.graph import RankGraph, from_edges, graph
+from seedrank.plans.iterate import Halt, pushed_updates, updates
 from seedrank.plans.methods import METHODS, SEEDED, init_uniform, rank, reference, scores, seed, trace_all
 
 from .dense import both, solve
@@ -151,8 +151,8 @@ def test_superstep_plan_moves_only_ranks(spark, sf):
     kept = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
     spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
     try:
-        state = superstep(g.walk, init_uniform(g), ["pr"], g.n).drop("before_pr")
-        plan = superstep(g.walk, state, ["pr"], g.n)._jdf.queryExecution().executedPlan().toString()
+        state = superstep(g, init_uniform(g), ["pr"]).drop("before_pr")
+        plan = superstep(g, state, ["pr"])._jdf.queryExecution().executedPlan().toString()
     finally:
         spark.conf.set("spark.sql.autoBroadcastJoinThreshold", kept)
     assert "Cartesian" not in plan and "Python" not in plan and "Arrow" not in plan
@@ -207,3 +207,100 @@ def test_workloads_keep_the_reported_pattern(spark):
     assert [t["seed_sized", d] for d in measures.DELTAS] == [4, 9, 17, 26]
     share = [(t["plain", d] - t["seed_sized", d]) / t["plain", d] for d in measures.DELTAS]
     assert share == sorted(share, reverse=True)  # larger gains at looser thresholds
+
+
+@pytest.mark.parametrize("directed", [False, True])
+@pytest.mark.parametrize("dangling", ["spread", "drop"])
+def test_local_phase_by_joins_is_the_kernel(spark, directed, dangling):
+    """Each block stops by itself at the same sweep with the same values, directed graphs and both units included."""
+    rng = np.random.default_rng(11)
+    edges = [tuple(map(int, e)) for e in rng.integers(0, 60, (90, 2))]
+    g = make(spark, edges, pid=F.col("id") % 3, directed=directed)
+    for unit in ("component", "partition"):
+        for how in ({"eps": 1e-3}, {"iters": 6}):
+            want, got = ({r["id"]: r.asDict() for r in f(g.vertices, g.edges, dangling=dangling, unit=unit, **how).collect()} for f in (local_rank, local_rank_frame))
+            assert want.keys() == got.keys()
+            for i, w in want.items():
+                assert (got[i]["block"], got[i]["size"], got[i]["lp_iters"]) == (w["block"], w["size"], w["lp_iters"])
+                assert got[i]["lp"] == pytest.approx(w["lp"], abs=1e-12) and got[i]["lp_l1"] == pytest.approx(w["lp_l1"], abs=1e-12)
+
+
+def test_budget_chooses_the_local_phase(spark, sf):
+    g = graph(spark, sf, "lattice", "range", 6)
+    narrow = RankGraph(spark, g.vertices, g.edges, p=6, local_bytes=0)
+    want, got = ({r["id"]: r["lp"] for r in x.held().collect()} for x in (g, narrow))
+    assert got == pytest.approx(want, abs=1e-12)
+    assert "PythonUDF" not in narrow.held()._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_hot_sources_are_dealt_out(spark):
+    """A star of 400 leaves with at most 50 edges a place: the same ranks, and no place holds all of the centre's edges."""
+    g = make(spark, [(0, i) for i in range(1, 401)] + [(i, i + 1) for i in range(1, 60)])
+    want = values(updates(g, init_uniform(g), 8))
+    salted = RankGraph(spark, g.vertices, g.edges, hot_degree=50)
+    assert values(updates(salted, init_uniform(salted), 8)) == pytest.approx(want, abs=1e-15)
+    places = salted.walk.filter("src = 0").groupBy("at").count().collect()
+    assert len(places) == 8 and max(r["count"] for r in places) < 120
+    run = rank(salted, "plain", Halt.fixed(9))
+    assert values(run.ranks) == pytest.approx(want, abs=1e-15)
+
+
+def test_news_only_updates(spark, sf):
+    """With a limit of 0 all news goes and the ranks are plain's; with more, ranks stay within the limit's bound and fewer messages go."""
+    g = graph(spark, sf, "lattice")
+    want = values(updates(g, init_uniform(g), 12))
+    exact, every = pushed_updates(g, 12, 0.0)
+    assert values(exact) == pytest.approx(want, abs=1e-12)
+    below = 0.05 / g.n
+    near, sent = pushed_updates(g, 12, below)
+    got = values(near)
+    assert sum(abs(got[i] - want[i]) for i in want) <= 0.05 * 0.85 / 0.15
+    assert sent[0] == every[0] == g.edges.count() and sent[-1] < 0.3 * every[-1] and sum(sent) < 0.7 * sum(every)
+
+
+def test_meta_scores_that_spread_what_is_lost(spark):
+    """Blocks without a neighbour lose their score in the meta graph; `spread` gives it to all, as by the dense solution."""
+    g = make(spark, [(0, 2), (2, 4), (1, 3), (6, 8), (4, 5)], pid=F.col("id") % 2)
+    held = {r["id"]: r["block"] for r in g.held().collect()}
+    blocks = sorted(set(held.values()))
+    at = {b: i for i, b in enumerate(blocks)}
+    m = np.zeros((len(blocks), len(blocks)))
+    for r in g.edges.filter("src_pid <> dst_pid").collect():
+        m[at[held[r["src"]]], at[held[r["dst"]]]] = 1
+    lost = m.sum(axis=1) == 0
+    assert lost.any() and not lost.all()
+    m[~lost] /= m[~lost].sum(axis=1, keepdims=True)
+    for method in ("block_meta", "block_meta_sized"):
+        sizes = np.array([sum(b == x for x in held.values()) for b in blocks], dtype=float)
+        x = np.full(len(blocks), 1 / len(blocks)) if method == "block_meta" else sizes / sizes.sum()
+        for _ in range(9):
+            x = 0.85 * (x @ m + x[lost].sum() / len(blocks)) + 0.15 / len(blocks)
+        got = {r["block"]: r["br"] for r in scores(g, method, meta_dangling="spread").collect()}
+        assert [got[b] for b in blocks] == pytest.approx(x, abs=1e-12) and sum(got.values()) == pytest.approx(1)
+
+
+def test_multilevel_cuts_little_and_balances(spark):
+    """Two far-apart cliques a part, a ring of them: found although no scheme knows where they lie. Odd graphs are defined."""
+    from seedrank.operators.multilevel import multilevel
+
+    rng = np.random.default_rng(3)
+    name = rng.permutation(240)
+    edges = [(int(name[20 * c + i]), int(name[20 * c + j])) for c in range(12) for i in range(20) for j in range(i) if rng.random() < 0.4]
+    edges += [(int(name[20 * c]), int(name[20 * ((c + 1) % 12) + 5])) for c in range(12)]
+    g = make(spark, edges)
+    for coarse_to in (1500, 40):  # at once, and over levels
+        placed = {r["id"]: r["pid"] for r in multilevel(g.vertices, g.edges, 4, coarse_to=coarse_to).collect()}
+        loads = np.bincount(list(placed.values()), minlength=4)
+        assert len(placed) == 240 and loads.max() <= 1.1 * 60
+        assert sum(placed[a] != placed[b] for a, b in edges) <= (12 if coarse_to == 1500 else 0.2 * len(edges))
+    alone = spark.range(50).select("id")
+    assert multilevel(alone, g.edges.limit(0), 4, coarse_to=8).filter("pid between 0 and 3").count() == 50
+    assert multilevel(alone.limit(0), g.edges.limit(0), 4).count() == 0
+
+
+def test_multilevel_against_range_on_the_lattice(spark):
+    sf = "/root/testdata/sf0.01"
+    cut = lambda g: g.edges.filter("src_pid <> dst_pid").count()
+    own, given = graph(spark, sf, "lattice", "multilevel", 6), graph(spark, sf, "lattice", "range", 6)
+    assert cut(own) <= 2 * cut(given)
+    assert max(r["count"] for r in own.vertices.groupBy("pid").count().collect()) <= 1.1 * own.n / 6
