@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.local import largest_partition, local_rank, local_rank_frame
+from ..operators.measures import messages
 from ..operators.multilevel import multilevel
 from ..operators.partitioning import label_propagation, scheme_column
 from ..session import cut, shuffle_width
@@ -99,6 +100,11 @@ class RankGraph:
         self.__dict__["walk"] = self.spark.table(table)
         return self
 
+    @cached_property
+    def messages(self) -> dict[str, int]:
+        """Messages between partitions of a superstep: raw, by_source, by_target."""
+        return messages(self.edges).first().asDict()
+
     @cached_property
     def dangling(self) -> DataFrame:
         return cut(self.vertices.select("id").join(self.edges.select(F.col("src").alias("id")).distinct(), "id", "left_anti"))

@@ -88,10 +88,12 @@ def reference(g: RankGraph, supersteps: int = 100, alpha: float = 0.85) -> DataF
     return memo[supersteps, alpha]
 
 
-def rank(g: RankGraph, method: str = "plain", halt: Halt | None = None, *, alpha: float = 0.85, ref: DataFrame | None = None, seed_ranks: DataFrame | None = None, every: int = 1, **how) -> RankRun:
+def rank(g: RankGraph, method: str = "plain", halt: Halt | None = None, *, alpha: float = 0.85, ref: DataFrame | None = None, seed_ranks: DataFrame | None = None, every: int = 1, exchange: str | None = None, **how) -> RankRun:
     """Run a method until its halting rule. `every` supersteps share a job, and are looked at together.
 
     seed_ranks: a rank vector to go on from (a warm start) in place of the method's own seed.
+    exchange: `edge` or `target` has the trace tell the messages between partitions of each superstep,
+    one a cut edge, or one for all contributions of a partition to a target.
     """
     halt = halt or Halt.fixed(30)
     began = time.time()
@@ -99,10 +101,16 @@ def rank(g: RankGraph, method: str = "plain", halt: Halt | None = None, *, alpha
     at = METHODS[method].seed_superstep
     state = start.join(ref, "id", "left") if ref is not None else start.withColumn("ref", F.lit(None).cast("double"))
     first = state.agg(F.sum(F.abs(F.col(method) - F.col("ref")))).first()[0]
-    trace = [{"method": method, "superstep": at, "phase": "seed", "dfc": first, "l1_step": None, "linf_step": None, "wall_s": time.time() - began}]
+    spent = {"method": method, "superstep": at, "phase": "seed", "dfc": first, "l1_step": None, "linf_step": None, "wall_s": time.time() - began}
+    # Without a block phase the seed is there as the local phase ends, which is superstep 1.
+    trace = [spent | {"superstep": 1, "phase": "local"}, spent | {"wall_s": 0.0}] if at == 2 else [spent]
     if halt.kind == "fixed":
         every = max(every, min(8, halt.cap))
     end = traced(g, state, [method], at + 1, halt.cap, alpha=alpha, every=every, on_row=trace.append, stop=lambda: any(halt.met(r) for r in trace))
+    if exchange is not None:
+        between = g.messages["raw" if exchange == "edge" else "by_target"]
+        for r in trace:
+            r["msgs"] = between if r["phase"] == "global" else 0 if r["phase"] == "local" else None
     return RankRun(end.select("id", F.col(method).alias("pr")), trace, start.select("id", F.col(method).alias("pr")))
 
 

@@ -66,23 +66,29 @@ def w5_hub(spark, sf_dir, last: int = 60) -> DataFrame:
     return stack([traces(spark, sf_dir, "hub", ["plain", "seed_sized"], last=last, scheme=s) for s in ("mod", "colocate")])
 
 
-def timed_run(g: RankGraph, method: str, delta: float, alpha: float = 0.85) -> dict:
-    """One method alone to one threshold: the superstep and the seconds, the local phase's included."""
+def timed_run(g: RankGraph, method: str, delta: float, alpha: float = 0.85, every: int = 2) -> dict:
+    """One method alone to one threshold: the superstep and the seconds, the local phase's included.
+
+    The edges are laid out beforehand for every method. `every` supersteps share a job, whose time is split evenly.
+    """
     ref = reference(g, alpha=alpha)
+    g.walk.count()
     g.__dict__.pop("_held", None)  # the local phase is part of what is timed
-    run = rank(g, method, Halt.dfc(delta, 120), ref=ref, every=4)
+    run = rank(g, method, Halt.dfc(delta, 120), ref=ref, every=every, exchange="target")
     hit = next((r for r in run.trace if r["dfc"] is not None and r["dfc"] <= delta), None)
     upto = [r for r in run.trace if hit is None or r["superstep"] <= hit["superstep"]]
-    return {"graph": g.name, "method": method, "delta": delta, "superstep": hit and hit["superstep"], "seconds": sum(r["wall_s"] for r in upto), "seed_s": run.trace[0]["wall_s"], "per_superstep_s": sum(r["wall_s"] for r in upto[1:]) / max(1, len(upto) - 1)}
+    moved = [r["wall_s"] for r in run.trace if r["phase"] == "global"]
+    return {"graph": g.name, "method": method, "delta": delta, "superstep": hit and hit["superstep"], "seconds": sum(r["wall_s"] for r in upto), "seed_s": run.trace[0]["wall_s"], "per_superstep_s": sum(moved) / max(1, len(moved)), "msgs": sum(r.get("msgs") or 0 for r in upto), "trace": run.trace}
 
 
-TIMED = "graph string, method string, delta double, superstep int, seconds double, seed_s double, per_superstep_s double"
+TIMED = "graph string, method string, delta double, superstep int, seconds double, seed_s double, per_superstep_s double, msgs long"
 
 
-def w6_seconds_all_methods(spark, sf_dir, repeat: int = 1) -> DataFrame:
-    """Seconds and superstep to the tightest threshold, seven methods, two graphs; the mean of `repeat` runs."""
-    rows = [timed_run(graph(spark, sf_dir, n, GRAPHS[n], 6), m, 0.0001) for n in ("copurchase", "lattice") for m in METHODS for _ in range(repeat)]
-    return frame(spark, rows, TIMED).groupBy("graph", "method", "delta").agg(F.min("superstep").alias("superstep"), F.avg("seconds").alias("seconds"), F.avg("seed_s").alias("seed_s"), F.avg("per_superstep_s").alias("per_superstep_s"))
+def w6_seconds_all_methods(spark, sf_dir, repeat: int = 3, graphs: Sequence[str] = ("copurchase", "lattice")) -> DataFrame:
+    """Seconds and superstep to the tightest threshold, seven methods; the mean of `repeat` runs."""
+    rows = [timed_run(graph(spark, sf_dir, n, GRAPHS[n], 6), m, 0.0001) for n in graphs for m in METHODS for _ in range(repeat)]
+    mean = [F.avg(c).alias(c) for c in ("seconds", "seed_s", "per_superstep_s")]
+    return frame(spark, rows, TIMED).groupBy("graph", "method", "delta").agg(F.min("superstep").alias("superstep"), *mean, F.count("*").alias("runs"), F.min("msgs").alias("msgs"))
 
 
 def w7_seconds_to_each_threshold(spark, sf_dir) -> DataFrame:
@@ -101,12 +107,25 @@ def w8_scaling(spark, sf_dir) -> DataFrame:
 
 
 def w9_phases(spark, sf_dir) -> DataFrame:
-    """Seconds of the local phase against a global superstep."""
-    return w6_like(spark, sf_dir).select("graph", "seed_s", "per_superstep_s", (F.col("seed_s") / F.col("per_superstep_s")).alias("seed_in_supersteps"))
+    """Seconds by phase of seed_sized on each graph, from its trace."""
+    out = []
+    for n, scheme in GRAPHS.items():
+        rows = timed_run(graph(spark, sf_dir, n, scheme, 6), "seed_sized", 0.001)["trace"]
+        out.append(measures.per_phase(frame(spark, rows, TRACE)).filter("method is not null").withColumn("graph", F.lit(n)))
+    return stack(out)
 
 
-def w6_like(spark, sf_dir) -> DataFrame:
-    return frame(spark, [timed_run(graph(spark, sf_dir, n, s, 6), "seed_sized", 0.001) for n, s in GRAPHS.items()], TIMED)
+def w8_seconds(spark, sf_dir, p: int, repeat: int = 2, graphs: Sequence[str] = ("lattice",)) -> list[dict]:
+    """seed_sized on p partitions to the two tight thresholds in seconds; the session is to have p cores."""
+    out = []
+    for name in graphs:
+        g = graph(spark, sf_dir, name, GRAPHS[name], p)
+        runs = [timed_run(g, "seed_sized", 0.0001) for _ in range(repeat + 1)][1:]  # the first warms up
+        for delta in (0.001, 0.0001):
+            hit = next(r["superstep"] for r in runs[0]["trace"] if r["dfc"] <= delta)
+            seconds = [sum(r["wall_s"] for r in run["trace"] if r["superstep"] <= hit) for run in runs]
+            out.append({"graph": name, "p": p, "delta": delta, "superstep": hit, "seconds": sum(seconds) / repeat, "local_s": sum(r["seed_s"] for r in runs) / repeat})
+    return out
 
 
 def w10_messages(spark, sf_dir) -> DataFrame:
@@ -116,7 +135,7 @@ def w10_messages(spark, sf_dir) -> DataFrame:
 def w11_schemes(spark, sf_dir) -> DataFrame:
     """Cut, subgraphs and the seed's distance under each scheme and number of partitions."""
     out = []
-    for scheme in ("range", "mod", "attr", "labelprop"):
+    for scheme in ("range", "mod", "attr", "labelprop", "multilevel"):
         for p in (3, 6, 9):
             g = graph(spark, sf_dir, "lattice", scheme, p)
             d = measures.dfc(seed(g, "seed_sized"), reference(g)).first()[0]
