@@ -746,3 +746,17 @@ def test_licenses_odd(spark, odd, none):
     assert {(1, 0, 0, "", 0.0), (2, 0, 0, "", 0.0), (4, 30_000, 0, "", 0.0), (7, 3, 0, "", 0.0)} <= got and licenses.scan_licenses(odd).count() == len(ODD)
     common = spark.createDataFrame([(i, licenses.TEMPLATES[0][1]) for i in range(50)] + [(99, "nothing of the kind")], "doc_id long, text string")
     assert {r["labels"] for r in licenses.scan_licenses(common).filter("doc_id < 50").collect()} == {"mit"} and licenses.scan_licenses(common).filter("doc_id = 99 and labels = ''").count() == 1
+
+
+@pytest.mark.parametrize("name", sorted(queries.oracle_sql()))
+def test_queries_with_sql(spark, sf, name):
+    import duckdb
+
+    c = duckdb.connect()
+    for t in ("documents", "pages", "embeddings"):
+        c.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+    want = c.execute(queries.oracle_sql()[name])
+    names = [d[0] for d in want.description]
+    df = queries.queries()[name](spark, sf)
+    assert sorted(df.columns) == sorted(names)
+    assert sorted(tuple(map(str, r)) for r in want.fetchall()) == sorted(tuple(str(r[c]) for c in names) for r in df.collect())
