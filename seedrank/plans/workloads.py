@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from ..operators import measures
 from ..operators.partitioning import partition_report
 from .graph import RankGraph, graph
-from .methods import METHODS, TRACE, init_uniform, rank, reference, scores, seed, trace_all, transition
+from .methods import METHODS, OWN, TRACE, init_uniform, rank, reference, scores, seed, trace_all, transition
 from .iterate import Halt
 
 #: The stand-in graphs and how each is dealt: well cut, in between, and the negative control.
@@ -69,12 +69,14 @@ def w5_hub(spark, sf_dir, last: int = 60) -> DataFrame:
 def timed_run(g: RankGraph, method: str, delta: float, alpha: float = 0.85, every: int = 2) -> dict:
     """One method alone to one threshold: the superstep and the seconds, the local phase's included.
 
-    The edges are laid out beforehand for every method. `every` supersteps share a job, whose time is split evenly.
+    The edges are laid out and the reference is made beforehand for every method, in the task that holds the graph if one can;
+    by joins `every` supersteps share a job, whose time is split evenly.
     """
-    ref = reference(g, alpha=alpha)
-    g.walk.count()
+    if not g.in_one_task:
+        reference(g, alpha=alpha)
+        g.walk.count()
     g.__dict__.pop("_held", None)  # the local phase is part of what is timed
-    run = rank(g, method, Halt.dfc(delta, 120), ref=ref, every=every, exchange="target")
+    run = rank(g, method, Halt.dfc(delta, 120), alpha=alpha, ref=OWN, every=every, exchange="target")
     hit = next((r for r in run.trace if r["dfc"] is not None and r["dfc"] <= delta), None)
     upto = [r for r in run.trace if hit is None or r["superstep"] <= hit["superstep"]]
     moved = [r["wall_s"] for r in run.trace if r["phase"] == "global"]
